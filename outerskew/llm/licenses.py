@@ -50,7 +50,7 @@ GATE = rf"(?i)(?<!{_WORD})(?:{'|'.join(TRIGGERS)})(?!{_WORD})"
 
 
 def index() -> tuple[list[str], dict[str, float], list[tuple[str, int, int]], list[float]]:
-    """Rare words by falling weight, their weights, postings (word, template, position), and template totals.
+    """Rare words by falling weight (longer ones first among equals), their weights, postings (word, template, position), and template totals.
 
     A word is rare if at most half of the templates have it; weight = 1 + floor(4 * log2(templates / templates with it)),
     a whole number, so that sums don't depend on order.
@@ -63,7 +63,7 @@ def index() -> tuple[list[str], dict[str, float], list[tuple[str, int, int]], li
     weight = {w: 1 + math.floor(4 * math.log2(len(texts) / n)) for w, n in df.items() if 2 * n <= len(texts)}
     postings = [(w, k, p) for k, t in enumerate(texts) for p, w in enumerate(t) if w in weight]
     totals = [sum(sorted((weight[w] for w in set(t) if w in weight), reverse=True)[:TOP_WORDS]) for t in texts]
-    return sorted(weight, key=lambda w: (-weight[w], w)), weight, postings, totals
+    return sorted(weight, key=lambda w: (-weight[w], -len(w), w)), weight, postings, totals
 
 
 def _spaced(phrase: str) -> str:
