@@ -2,9 +2,30 @@
 
 from __future__ import annotations
 
-from outerskew.llm import licenses, mixing
+from outerskew import _tokenizer_assets
+
+from outerskew.llm import langid, licenses, media, mixing, simhash, tokencount
 from outerskew.llm.common import table
 
+PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
+
+
+def op1_token_counts(spark, sf_dir):
+    return tokencount.count_tokens(table(spark, sf_dir, "documents"), PIECES)
+
+
+def op2_simhash_classes(spark, sf_dir):
+    return simhash.near_duplicates(table(spark, sf_dir, "documents"))
+
+
+def op4_language_id(spark, sf_dir):
+    docs = table(spark, sf_dir, "documents")
+    return langid.identify(docs, langid.fit(docs))
+
+
+def op6_media_columns(spark, sf_dir):
+    return media.digests(media.store_texts(table(spark, sf_dir, "documents")))
+
 
 def op7_source_mix(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents"))
@@ -15,7 +36,8 @@ def op9_license_scan(spark, sf_dir):
 
 
 def queries() -> dict:
-    return {f.__name__: f for f in (op7_source_mix, op9_license_scan)}
+    found = (op1_token_counts, op2_simhash_classes, op4_language_id, op6_media_columns, op7_source_mix, op9_license_scan)
+    return {f.__name__: f for f in found}
 
 
 def oracle_sql() -> dict[str, str]:
