@@ -4,10 +4,11 @@ from __future__ import annotations
 
 from outerskew import _tokenizer_assets
 
-from outerskew.llm import langid, licenses, media, mixing, simhash, tokencount
+from outerskew.llm import langid, licenses, media, merges, mixing, simhash, tokencount, tokenfiles
 from outerskew.llm.common import table
 
 PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
+BYTE_BPE = _tokenizer_assets.path("byte_bpe_50k.json")
 
 
 def op1_token_counts(spark, sf_dir):
@@ -18,6 +19,10 @@ def op2_simhash_classes(spark, sf_dir):
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
 
+def op3_merge_dropout(spark, sf_dir):
+    return merges.encode(table(spark, sf_dir, "documents"), PIECES, rate=0.1, seed=1, keep_ids=False)
+
+
 def op4_language_id(spark, sf_dir):
     docs = table(spark, sf_dir, "documents")
     return langid.identify(docs, langid.fit(docs))
@@ -31,12 +36,16 @@ def op7_source_mix(spark, sf_dir):
     return mixing.mix(table(spark, sf_dir, "documents"))
 
 
+def op8_token_files(spark, sf_dir):
+    return tokenfiles.token_file_digests(table(spark, sf_dir, "documents"), BYTE_BPE)
+
+
 def op9_license_scan(spark, sf_dir):
     return licenses.scan(table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict:
-    found = (op1_token_counts, op2_simhash_classes, op4_language_id, op6_media_columns, op7_source_mix, op9_license_scan)
+    found = (op1_token_counts, op2_simhash_classes, op3_merge_dropout, op4_language_id, op6_media_columns, op7_source_mix, op8_token_files, op9_license_scan)
     return {f.__name__: f for f in found}
 
 
