@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from outerskew import _tokenizer_assets
 
-from outerskew.llm import langid, licenses, media, merges, mixing, simhash, tokencount, tokenfiles
+from outerskew.llm import langid, licenses, media, merges, mixing, simhash, tokencount, tokenfiles, vectors
 from outerskew.llm.common import table
 
 PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
@@ -28,6 +28,10 @@ def op4_language_id(spark, sf_dir):
     return langid.identify(docs, langid.fit(docs))
 
 
+def op5_embedding_classes(spark, sf_dir):
+    return vectors.near_duplicates(table(spark, sf_dir, "embeddings"))
+
+
 def op6_media_columns(spark, sf_dir):
     return media.digests(media.store_texts(table(spark, sf_dir, "documents")))
 
@@ -45,7 +49,7 @@ def op9_license_scan(spark, sf_dir):
 
 
 def queries() -> dict:
-    found = (op1_token_counts, op2_simhash_classes, op3_merge_dropout, op4_language_id, op6_media_columns, op7_source_mix, op8_token_files, op9_license_scan)
+    found = (op1_token_counts, op2_simhash_classes, op3_merge_dropout, op4_language_id, op5_embedding_classes, op6_media_columns, op7_source_mix, op8_token_files, op9_license_scan)
     return {f.__name__: f for f in found}
 
 
