@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from outerskew import _tokenizer_assets
 
-from outerskew.llm import langid, licenses, media, merges, mixing, simhash, tokencount, tokenfiles, vectors
+from outerskew.llm import langid, licenses, media, merges, mixing, passages, simhash, tokencount, tokenfiles, vectors
 from outerskew.llm.common import table
 
 PIECES = _tokenizer_assets.path("piece_bpe_32k.model")
@@ -48,8 +48,12 @@ def op9_license_scan(spark, sf_dir):
     return licenses.scan(table(spark, sf_dir, "documents"))
 
 
+def op10_repeated_passages(spark, sf_dir):
+    return passages.repeated(table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict:
-    found = (op1_token_counts, op2_simhash_classes, op3_merge_dropout, op4_language_id, op5_embedding_classes, op6_media_columns, op7_source_mix, op8_token_files, op9_license_scan)
+    found = (op1_token_counts, op2_simhash_classes, op3_merge_dropout, op4_language_id, op5_embedding_classes, op6_media_columns, op7_source_mix, op8_token_files, op9_license_scan, op10_repeated_passages)
     return {f.__name__: f for f in found}
 
 

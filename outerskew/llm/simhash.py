@@ -167,3 +167,15 @@ def near_duplicates(docs: DataFrame, *, id_col="doc_id", text_col="text", width:
     labels = classes.join(found, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
     out = rows.join(labels, "fp")
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept"))
+
+
+def distinct_documents(docs: DataFrame, *, id_col="doc_id", text_col="text", **options) -> DataFrame:
+    """docs with one document of each near-duplicate class, the one with the smallest id.
+
+    Of rows that repeat an id one stays; rows without an id stay, as nothing can name them.
+    """
+    found = cut(near_duplicates(docs, id_col=id_col, text_col=text_col, **options).filter("doc_id is not null").groupBy("doc_id").agg(F.max("kept").alias("kept"), F.count("*").alias("n")).filter("not kept or n > 1"))
+    named = F.col(id_col).cast("long") == F.col("_dup_id")
+    once = docs.join(found.select(F.col("doc_id").alias("_dup_id")), named, "left_anti")
+    again = docs.join(found.filter("kept").select(F.col("doc_id").alias("_dup_id")), named, "left_semi").dropDuplicates([id_col])
+    return once.unionByName(again)
