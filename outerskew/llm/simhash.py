@@ -2,7 +2,7 @@
 
 The trees are sharded by content instead of broadcast whole: two 64-bit fingerprints that differ in at
 most ``radius`` bits agree on one of radius + 1 blocks, so each distinct fingerprint goes to the shards of
-its block values, a shard builds one BK-tree of its own fingerprints and follows only the edges within
+its block values, a shard builds a BK-tree of each value's fingerprints and follows only the edges within
 the radius.  Nothing that grows with the corpus passes through the driver.  Equal fingerprints are one
 tree entry from the start; a block value with more entries than a tree should hold is divided again by
 the blocks of its remaining bits.
@@ -20,7 +20,7 @@ from outerskew.llm.common import bytes_of, cut
 from outerskew.llm.components import components
 
 BITS, RADIUS, WIDTH, SEED = 64, 2, 3, 42
-#: Entries that one shard's tree should have on average, and that one block value may have before it is divided.
+#: Entries that one shard should have on average, and that one block value's tree may have before it is divided.
 TREE_SIZE = 8192
 _LANES = np.uint64(0x0101010101010101)
 _CHUNK = 1 << 16
@@ -126,11 +126,12 @@ def near_links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
     sub = F.when(F.col("crowded"), F.element_at(F.array(*finer), F.col("block") + 1)).otherwise(F.array(F.lit(0).cast("long")))
     routed = routed.join(crowded, ["block", "value"], "left").select("fp", "node", "block", "value", F.explode(sub).alias("sub"))
     shards = max(1, -(-distinct.count() * (radius + 1) // TREE_SIZE))
-    routed = routed.withColumn("shard", F.pmod(F.xxhash64("block", "value", "sub"), F.lit(shards)))
+    routed = routed.withColumn("bucket", F.xxhash64("block", "value", "sub")).withColumn("shard", F.pmod("bucket", F.lit(shards)))
 
     def link(pdf: pd.DataFrame) -> pd.DataFrame:
-        pdf = pdf.drop_duplicates("node")
-        codes, nodes = pdf["fp"].to_numpy().view(np.uint64), pdf["node"].to_numpy()
+        pdf = pdf.sort_values("bucket")
+        nodes, place = np.unique(pdf["node"].to_numpy(), return_inverse=True)
+        codes = pdf["fp"].to_numpy().view(np.uint64)
         root = np.arange(len(nodes))
 
         def top(x):
@@ -140,17 +141,23 @@ def near_links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
             return x
 
         a, b = [], []
-        for q, n in BKTree(codes).within(codes, radius):
-            keep = q > n
-            for x, y in zip(q[keep].tolist(), n[keep].tolist()):
-                rx, ry = top(x), top(y)
-                if rx != ry:
-                    root[max(rx, ry)] = min(rx, ry)
-                    a.append(nodes[x])
-                    b.append(nodes[y])
+        bucket = pdf["bucket"].to_numpy()
+        edges = np.flatnonzero(np.r_[True, bucket[1:] != bucket[:-1], True])
+        for lo, hi in zip(edges.tolist(), edges[1:].tolist()):
+            if hi - lo < 2:
+                continue
+            own, at = codes[lo:hi], place[lo:hi]
+            for q, n in BKTree(own).within(own, radius):
+                keep = q > n
+                for x, y in zip(at[q[keep]].tolist(), at[n[keep]].tolist()):
+                    rx, ry = top(x), top(y)
+                    if rx != ry:
+                        root[max(rx, ry)] = min(rx, ry)
+                        a.append(nodes[x])
+                        b.append(nodes[y])
         return pd.DataFrame({"a": np.array(a, np.int64), "b": np.array(b, np.int64)})
 
-    return routed.select("shard", "fp", "node").groupBy("shard").applyInPandas(link, "a long, b long")
+    return routed.select("shard", "bucket", "fp", "node").groupBy("shard").applyInPandas(link, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, *, id_col="doc_id", text_col="text", width: int = WIDTH, radius: int = RADIUS) -> DataFrame:
