@@ -1,0 +1 @@
+"""Skew-resistant outer joins of large tables on Spark."""
