@@ -60,7 +60,7 @@ class MergeCodec:
             self.bytes_of_id[i] = bytes((b,))
         self.threshold, self.seed = int(rate * (1 << 32)), seed
         # every way to put a piece together from two: (left, right) -> merged, for bulk encoding.  Characters
-        # that are no piece get ids beyond the vocabulary, which merge with nothing.
+        # that are no piece get ids beyond the vocabulary while words are encoded, and merge with nothing.
         pairs = []
         for p, i in self.id_of.items():
             for k in range(1, len(p)):
@@ -78,6 +78,10 @@ class MergeCodec:
                 d += 1
             self.slots[s + d], self.values[s + d] = k, v
             self.probes = max(self.probes, d + 1)
+        self.char_id = np.full(0x110000, -1, np.int64)
+        for p, i in self.id_of.items():
+            if len(p) == 1:
+                self.char_id[ord(p)] = i
         self.rank_at = np.full(n, np.inf)
         for i, r in self.rank.items():
             self.rank_at[i] = r
@@ -152,10 +156,9 @@ class MergeCodec:
         n = len(self.pieces)
         length = np.fromiter((len(w) for w, _ in words), np.int64, len(words))
         text = "".join(w for w, _ in words)
-        extra: dict[str, int] = {}
-        char_id = {c: self.id_of[c] if c in self.id_of else extra.setdefault(c, n + len(extra)) for c in sorted(set(text))}
-        back = {v: k for k, v in extra.items()}
-        tok = np.fromiter(map(char_id.__getitem__, text), np.int64, len(text))
+        points = np.frombuffer(text.encode("utf-32-le", "surrogatepass"), np.uint32)
+        tok = self.char_id[points]
+        tok = np.where(tok < 0, n + points.astype(np.int64), tok)
         word = np.repeat(np.arange(len(words)), length)
         first = np.arange(len(text)) - np.repeat(np.cumsum(length) - length, length)
         last = first + 1
@@ -204,12 +207,15 @@ class MergeCodec:
         out = [packed[4 * a : 4 * b] for a, b in zip(edges, edges[1:])]
         for k in np.unique(word[tok >= n]).tolist():  # characters that are no piece go to their bytes
             t = tok[edges[k] : edges[k + 1]].tolist()
-            ids = chain.from_iterable((i,) if i < n else (self.byte_id[x] for x in back[i].encode("utf-8", "surrogatepass")) for i in t)
+            ids = chain.from_iterable((i,) if i < n else (self.byte_id[x] for x in chr(i - n).encode("utf-8", "surrogatepass")) for i in t)
             out[k] = np.fromiter(ids, "<i4").tobytes()
         return out
 
     def encode_batch(self, texts: list[str], keys: list[int] | None = None) -> list[np.ndarray]:
-        """Ids of whole texts.  keys: each document's key for dropout; None means no dropout."""
+        """Ids of whole texts.  keys: each document's key for dropout; None means no dropout.
+
+        Words after a single blank are known without its mark, others as they are.
+        """
         known = self.known
         if sum(map(len, known.values())) > CACHED:
             known.clear()
@@ -218,9 +224,9 @@ class MergeCodec:
             if not t:
                 words = []
             elif t[0] == " " or t[-1] == " " or "  " in t or MARK in t:
-                words = _WORDS.findall(MARK + t.replace(" ", MARK))
+                words = [w[1:] if w[:1] == MARK and MARK not in w[1:] else w for w in _WORDS.findall(MARK + t.replace(" ", MARK))]
             else:
-                words = [MARK + w for w in t.split(" ")]
+                words = t.split(" ")
             if keys is None:
                 tables = [known.setdefault(-1, {})] * len(words)
             else:
@@ -230,12 +236,13 @@ class MergeCodec:
             wanted.append((words, tables, [d.get(w) for w, d in zip(words, tables)]))
         variant = {id(d): v for v, d in known.items()}
         missing = list({(w, variant[id(d)]) for words, tables, got in wanted if None in got for w, d, g in zip(words, tables, got) if g is None})
+        marked = lambda w: w if w[:1] == MARK else MARK + w
         short = [x for x in missing if len(x[0]) <= SHORT]
         long = [x for x in missing if len(x[0]) > SHORT]
-        for (w, v), ids in zip(short, self.encode_many(short)):
+        for (w, v), ids in zip(short, self.encode_many([(marked(w), v) for w, v in short])):
             known[v][w] = ids
-        for x in long:
-            known[x[1]][x[0]] = np.array(self.encode_one(*x), "<i4").tobytes()
+        for w, v in long:
+            known[v][w] = np.array(self.encode_one(marked(w), v), "<i4").tobytes()
         out = [np.frombuffer(b"".join([d[w] for w, d in zip(words, tables)] if None in got else got), "<i4") for words, tables, got in wanted]
         for w, v in long:
             del known[v][w]
@@ -286,8 +293,9 @@ def encode(docs: DataFrame, model_path: str, *, id_col="doc_id", text_col="text"
                 part = texts[lo:hi]
                 keys = [zlib.crc32(t.encode("utf-8", "surrogatepass")) for t in part]
                 for t, ids in zip(part, c.encode_batch(part, keys)):
-                    back = c.decode(ids.tolist())
-                    rows.append((len(ids), ids.tolist() if keep_ids else None, zlib.crc32(ids.astype("<u4").tobytes()), zlib.crc32(back.encode("utf-8", "surrogatepass")), back == t))
+                    listed = ids.tolist()
+                    back = c.decode(listed)
+                    rows.append((len(ids), listed if keep_ids else None, zlib.crc32(ids.astype("<u4").tobytes()), zlib.crc32(back.encode("utf-8", "surrogatepass")), back == t))
             out = pd.DataFrame(rows, columns=["n_tokens", "ids", "ids_crc32", "decoded_crc32", "lossless"])
             out.insert(0, "doc_id", b["doc_id"].to_numpy() if len(b) else [])
             yield out if keep_ids else out.drop(columns="ids")
