@@ -13,7 +13,7 @@ from outerskew.model import JoinSpec, Placement
 from outerskew.operators.joins import METHODS, split_counted_join
 from outerskew.plans.placement import LINE_IDENT, node_sql
 from outerskew.sources.tables import load
-from outerskew.workload import SKEWS, W_SPEC, orders_r, w_placement, zipf_key_sql, zipf_lines
+from outerskew.workload import SKEWS, W_SPEC, orders_r, seeded_sql, w_placement, zipf_key_sql, zipf_lines
 
 N = 16
 ORACLE_KEYS = 15_000
@@ -22,7 +22,7 @@ SQL_JOIN = {"left_outer": "left join", "inner": "join", "right_outer": "right jo
 
 
 def zipf_sql(skew: str) -> str:
-    return f"(select {zipf_key_sql(ORACLE_KEYS, SKEWS[skew])} as key, l_quantity as qty, l_linenumber as line, {LINE_IDENT} as ident from lineitem)"
+    return f"(select {zipf_key_sql(ORACLE_KEYS, SKEWS[skew])} as key, l_quantity as qty, l_linenumber as line, ident from {seeded_sql()} z)"
 
 
 def w_sql(skew: str, select: str = "o_orderkey, o_totalprice, qty, line", kind: str = "left join", r: str = "orders") -> str:
@@ -137,7 +137,7 @@ def _edge(r_sql: str, s_sql: str, spec: JoinSpec, seed: str, method=split_counte
 def edges() -> dict:
     key = zipf_key_sql(ORACLE_KEYS, 1.0)
     r = "select o_orderkey as rk, o_totalprice as price from orders"
-    s = f"select {key} as sk, l_quantity as qty, {LINE_IDENT} as ident from lineitem"
+    s = f"select {key} as sk, l_quantity as qty, ident from {seeded_sql()} z"
     spec = JoinSpec(("rk",), ("sk",), ("rk", "price"), ("qty",))
     nulls = f"select nullif(sk, sk - sk % 17) as sk, qty, ident from ({s})"  # a key that 17 divides becomes null
     null_r = "select nullif(rk, rk - rk % 19) as rk, price from (" + r + ")"

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
 
 from outerskew.model import JoinSpec, Placement
 from outerskew.plans.placement import LINE_IDENT, node_sql
@@ -31,18 +32,24 @@ def intervals(n: int, skew: float) -> list[tuple[int, int, int]]:
     return [*out[:-1], (U_MODULUS, *out[-1][1:])]
 
 
-def zipf_key_sql(n: int, skew: float, ident: str = LINE_IDENT) -> str:
-    """SQL of a key in [0, n) whose ranks follow a Zipf law."""
-    u = f"((({ident}) % {U_MODULUS}) * {U_FACTOR} % {U_MODULUS})"
-    v = f"((({ident}) % {V_MODULUS}) * {V_FACTOR} % {V_MODULUS})"
-    cases = " ".join(f"when {u} < {th} then {first} + {v} % {width}" for th, first, width in intervals(n, skew))
+def seeded_sql(ident: str = LINE_IDENT, source: str = "lineitem") -> str:
+    """SQL of a table with its row number ident and the two seeds u and v, each computed once."""
+    seeds = f"ident % {U_MODULUS} * {U_FACTOR} % {U_MODULUS} as u, ident % {V_MODULUS} * {V_FACTOR} % {V_MODULUS} as v"
+    return f"(select *, {seeds} from (select *, {ident} as ident from {source}) i)"
+
+
+def zipf_key_sql(n: int, skew: float) -> str:
+    """SQL of a key in [0, n), over the seeds, whose ranks follow a Zipf law."""
+    cases = " ".join(f"when u < {th} then {first} + v % {width}" for th, first, width in intervals(n, skew))
     return f"cast((case {cases} end) * {SCATTER} % {n} as bigint)"
 
 
 def zipf_lines(spark: SparkSession, sf_dir: str, skew: str, n_keys: int | None = None) -> DataFrame:
     """S: (key, qty, line, ident) of lineitem with a derived key."""
     n_keys = n_keys or load(spark, sf_dir, "orders").count()
-    return load(spark, sf_dir, "lineitem").selectExpr(f"{zipf_key_sql(n_keys, SKEWS[skew])} as key", "l_quantity as qty", "l_linenumber as line", f"{LINE_IDENT} as ident")
+    seeded = load(spark, sf_dir, "lineitem").withColumn("ident", F.expr(LINE_IDENT))
+    seeded = seeded.selectExpr("*", f"ident % {U_MODULUS} * {U_FACTOR} % {U_MODULUS} as u", f"ident % {V_MODULUS} * {V_FACTOR} % {V_MODULUS} as v")
+    return seeded.selectExpr(f"{zipf_key_sql(n_keys, SKEWS[skew])} as key", "l_quantity as qty", "l_linenumber as line", "ident")
 
 
 def orders_r(spark: SparkSession, sf_dir: str) -> DataFrame:
