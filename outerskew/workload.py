@@ -41,7 +41,8 @@ def seeded_sql(ident: str = LINE_IDENT, source: str = "lineitem") -> str:
 def zipf_key_sql(n: int, skew: float) -> str:
     """SQL of a key in [0, n), over the seeds, whose ranks follow a Zipf law."""
     cases = " ".join(f"when u < {th} then {first} + v % {width}" for th, first, width in intervals(n, skew))
-    return f"cast((case {cases} end) * {SCATTER} % {n} as bigint)"
+    # never null, so that no null filter is pushed below the seeds and repeats them
+    return f"coalesce(cast((case {cases} end) * {SCATTER} % {n} as bigint), -1)"
 
 
 def zipf_lines(spark: SparkSession, sf_dir: str, skew: str, n_keys: int | None = None) -> DataFrame:
