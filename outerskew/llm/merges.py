@@ -288,17 +288,16 @@ def encode(docs: DataFrame, model_path: str, *, id_col="doc_id", text_col="text"
         c = codec(model_path, rate, seed)
         for b in batches:
             texts = [t or "" for t in b["t"]]
-            rows = []
-            for lo, hi in _bulks(texts):
+            for lo, hi in _bulks(texts):  # a frame for each, so that what a worker holds is bounded
                 part = texts[lo:hi]
                 keys = [zlib.crc32(t.encode("utf-8", "surrogatepass")) for t in part]
+                rows = []
                 for t, ids in zip(part, c.encode_batch(part, keys)):
-                    listed = ids.tolist()
-                    back = c.decode(listed)
-                    rows.append((len(ids), listed if keep_ids else None, zlib.crc32(ids.astype("<u4").tobytes()), zlib.crc32(back.encode("utf-8", "surrogatepass")), back == t))
-            out = pd.DataFrame(rows, columns=["n_tokens", "ids", "ids_crc32", "decoded_crc32", "lossless"])
-            out.insert(0, "doc_id", b["doc_id"].to_numpy() if len(b) else [])
-            yield out if keep_ids else out.drop(columns="ids")
+                    back = c.decode(ids.tolist())
+                    rows.append((len(ids), ids if keep_ids else None, zlib.crc32(ids.astype("<u4").tobytes()), zlib.crc32(back.encode("utf-8", "surrogatepass")), back == t))
+                out = pd.DataFrame(rows, columns=["n_tokens", "ids", "ids_crc32", "decoded_crc32", "lossless"])
+                out.insert(0, "doc_id", b["doc_id"].to_numpy()[lo:hi])
+                yield out if keep_ids else out.drop(columns="ids")
 
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("t"))
     ids = "ids array<int>, " if keep_ids else ""
