@@ -8,9 +8,9 @@ from outerskew.sources.tables import load
 from outerskew.streaming.events import event_stream, running_probes, to_end, windowed_counts
 
 
-def _windows(window, *by):
+def _windows(window, *by):  # window: made when a session runs
     def query(spark, d):
-        rows = to_end(windowed_counts(event_stream(spark, d), window, *by), "complete")
+        rows = to_end(windowed_counts(event_stream(spark, d), window(), *by), "complete")
         return rows.select(*by, F.col("w.start").cast("timestamp_ntz").alias("start"), "n", "total")
 
     return query
@@ -47,9 +47,9 @@ def entries() -> dict:
     agg = "count(*) as n, round(sum(value), 4) as total"
     return {
         "stream_events": (lambda s, d: to_end(event_stream(s, d).select("event_id", "event_type", "value")), "select event_id, event_type, value from events"),
-        "stream_window_tumbling": (_windows(F.window("ts", "1 hour"), "event_type"), f"select event_type, {bucket.format('1 hour')} as start, {agg} from events group by all"),
-        "stream_window_sliding": (_windows(F.window("ts", "1 hour", "30 minutes")), f"select start, {agg} from (select value, unnest([{bucket.format('30 minutes')}, {bucket.format('30 minutes')} - interval '30 minutes']) as start from events) group by start"),
-        "stream_window_session": (_windows(F.session_window("ts", "10 minutes"), "user_id"), "with x as (select *, case when ts - lag(ts) over o < interval '10 minutes' then 0 else 1 end as new from events window o as (partition by user_id order by ts)), y as (select *, sum(new) over (partition by user_id order by ts rows unbounded preceding) as g from x) select user_id, min(ts) as start, count(*) as n, round(sum(value), 4) as total from y group by user_id, g"),
+        "stream_window_tumbling": (_windows((lambda: F.window("ts", "1 hour")), "event_type"), f"select event_type, {bucket.format('1 hour')} as start, {agg} from events group by all"),
+        "stream_window_sliding": (_windows((lambda: F.window("ts", "1 hour", "30 minutes"))), f"select start, {agg} from (select value, unnest([{bucket.format('30 minutes')}, {bucket.format('30 minutes')} - interval '30 minutes']) as start from events) group by start"),
+        "stream_window_session": (_windows((lambda: F.session_window("ts", "10 minutes")), "user_id"), "with x as (select *, case when ts - lag(ts) over o < interval '10 minutes' then 0 else 1 end as new from events window o as (partition by user_id order by ts)), y as (select *, sum(new) over (partition by user_id order by ts rows unbounded preceding) as g from x) select user_id, min(ts) as start, count(*) as n, round(sum(value), 4) as total from y group by user_id, g"),
         "stream_late": (_late, None),
         "stream_static_enrich": (_enrich, "select event_id, user_id, c_mktsegment from events left join customer on user_id = c_custkey"),
         "stream_probe_counters": (_probes, "select c_custkey, coalesce(n, 0) as probes from customer left join (select user_id, count(*) as n from events group by 1) on c_custkey = user_id"),

@@ -11,7 +11,8 @@ from outerskew.functions.udfs import ZipfThresholds, cogroup_counter_join, udaf_
 from outerskew.operators.relational import asof_join, interval_join, preaggregated, range_join, salted_left_join
 from outerskew.plans.placement import node_sql
 from outerskew.plans.skew import heavy_keys_summary
-from outerskew.sources.tables import load
+from outerskew.sources.tables import load, load_csv, load_json, load_orc, with_file_location, write_parquet
+from outerskew.streaming.events import shared
 from outerskew.workload import intervals, orders_r, zipf_lines
 
 SQL_TEXTS = {  # one text for both engines
@@ -67,6 +68,22 @@ def _typed(name: str) -> str:
     return text.replace("floor(l_extendedprice / 100) as hundreds", "cast(floor(l_extendedprice / 100) as bigint) as hundreds")
 
 
+def _round_trip(form: str):
+    """nation written in a format and read back with its declared schema."""
+
+    def query(spark, d):
+        nation, path = load(spark, d, "nation"), shared(spark, f"nation-{form}")
+        schema = "n_nationkey int, n_name string, n_regionkey int"
+        if form == "parquet":
+            write_parquet(nation, path, ["n_regionkey"])
+            return spark.read.schema(schema).parquet(path)
+        writer = nation.write.option("header", True) if form == "csv" else nation.write
+        getattr(writer, form)(path)
+        return {"csv": lambda: load_csv(spark, path, schema), "json": lambda: load_json(spark, path, schema), "orc": lambda: load_orc(spark, path)}[form]()
+
+    return query, "select n_nationkey, n_name, n_regionkey from nation"
+
+
 def entries() -> dict:
     out = {k: (_sql(v), _typed(k)) for k, v in SQL_TEXTS.items()}
     z, od, li = zipf_sql("100"), (lambda s, d: load(s, d, "orders")), (lambda s, d: load(s, d, "lineitem"))
@@ -116,6 +133,9 @@ def entries() -> dict:
     out["fn_json"] = (lambda s, d: load(s, d, "events").select("event_id", F.get_json_object("props", "$.k").cast("int").alias("k"), F.from_json("props", "k int")["k"].alias("k2")), "select event_id, cast(json_extract_string(props, '$.k') as int) as k, cast(json_extract_string(props, '$.k') as int) as k2 from events")
     out["fn_struct"] = (lambda s, d: od(s, d).select(F.struct("o_orderkey", "o_orderstatus").alias("p")).select("p.o_orderkey", F.col("p.o_orderstatus").alias("st")), "select o_orderkey, o_orderstatus as st from orders")
     out["fn_regexp"] = (lambda s, d: load(s, d, "pages").select("page_id", F.regexp_extract("url", r"^(\w+)://", 1).alias("scheme"), F.length("html").alias("len")), r"select page_id, regexp_extract(url, '^(\w+)://', 1) as scheme, cast(length(html) as int) as len from pages")
+    for form in ("csv", "json", "orc", "parquet"):
+        out[f"round_trip_{form}"] = _round_trip(form)
+    out["scan_file_location"] = (lambda s, d: with_file_location(od(s, d)).groupBy("file_block_start").agg(F.countDistinct("file_path").alias("files"), F.count("*").alias("n")), "select cast(0 as bigint) as file_block_start, cast(1 as bigint) as files, count(*) as n from orders")
     out["scan_documents"] = (lambda s, d: load(s, d, "documents", ["doc_id", "lang", "n_chars"]), "select doc_id, lang, n_chars from documents")
     out["scan_embeddings"] = (lambda s, d: load(s, d, "embeddings").select("vec_id", "label", F.size("embedding").alias("dim")), "select vec_id, label, cast(len(embedding) as int) as dim from embeddings")
     out["udf_home"] = (lambda s, d: od(s, d).select("o_orderkey", udf_home("o_orderkey", F.lit(N)).alias("home")), f"select o_orderkey, cast(o_orderkey % {N} as int) as home from orders")
