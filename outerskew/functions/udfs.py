@@ -5,17 +5,18 @@ from __future__ import annotations
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql import types as T
 
 from outerskew.workload import intervals
 
 
-@F.pandas_udf("int")
+@F.pandas_udf(T.IntegerType())
 def udf_home(key: pd.Series, n: pd.Series) -> pd.Series:
     """key mod n, as the home of an integer key."""
     return (key % n).astype("int32")
 
 
-@F.pandas_udf("long")
+@F.pandas_udf(T.LongType())
 def udaf_probe_counter(key: pd.Series) -> int:
     """Number of probes in a group."""
     return len(key)

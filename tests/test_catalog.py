@@ -1,6 +1,8 @@
 """The registry, and a sample of queries against their SQL."""
 
 import os
+import subprocess
+import sys
 
 import duckdb
 import pytest
@@ -25,6 +27,12 @@ def test_registry_is_whole():
     assert set(q) - set(sql) <= {"agg_approx_distinct", "agg_hll_sketch", "fn_hash", "stream_late"}
 
 
+def test_names_are_listed_without_a_session():
+    root = os.path.dirname(os.path.dirname(os.path.abspath(__file__)))
+    done = subprocess.run([sys.executable, "-c", "import __spark_entry__ as e; print(len(e.queries()), len(e.oracle_sql()))"], cwd=root, capture_output=True, text=True, timeout=120)
+    assert done.returncode == 0, done.stderr
+
+
 @pytest.mark.parametrize("name", SAMPLE)
 def test_equals_sql(spark, db, name):
     key = lambda t: tuple((x is None, str(x)) for x in t)
