@@ -27,7 +27,7 @@ SHINGLE = 5
 SPAN = 16
 MIN_JACCARD = 0.8
 MIN_WORDS = 50
-#: Words of context on either side of a region: what the bands of a passage may leave uncovered at an end.
+#: Words of context on either side of a region: what the bands of a passage may leave uncovered at an end, twice.
 MARGIN = 2 * (SPAN + SHINGLE)
 _C = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -69,9 +69,17 @@ def _eligible(docs: DataFrame, id_col: str, text_col: str) -> DataFrame:
     return docs.select(F.col(id_col).cast("long").alias("doc"), F.col(text_col).alias("t")).filter("doc is not null and t is not null")
 
 
-def _ambiguous(rows: DataFrame) -> DataFrame:
-    """Ids that stand for more than one text."""
-    return rows.groupBy("doc").agg(F.min(F.xxhash64("t")).alias("a"), F.max(F.xxhash64("t")).alias("b")).filter("a <> b").select("doc")
+#: Repeated ids up to which they may be broadcast.
+BROADCAST_IDS = 1_000_000
+
+
+def _unambiguous(rows: DataFrame) -> tuple[DataFrame, bool]:
+    """rows without the ids that stand for more than one text, and whether any id is repeated."""
+    repeats = cut(rows.groupBy("doc").agg(F.min(F.xxhash64("t")).alias("a"), F.max(F.xxhash64("t")).alias("b"), F.count("*").alias("n")).filter("n > 1"))
+    bad = repeats.filter("a <> b").select("doc")
+    if (n := bad.count()) == 0:
+        return rows, repeats.head() is not None
+    return rows.join(F.broadcast(bad) if n <= BROADCAST_IDS else bad, "doc", "left_anti"), True
 
 
 def regions(rows: DataFrame, min_words: int) -> DataFrame:
@@ -95,6 +103,11 @@ def regions(rows: DataFrame, min_words: int) -> DataFrame:
     hits = all_bands.join(first, "band").filter("doc > k.doc").select("doc", "s", "e", F.col("k.doc").alias("kdoc"), F.col("k.s").alias("ks"), F.col("k.e").alias("ke"))
     order = W.partitionBy("doc").orderBy("s", "e")
     apart = (F.col("kdoc") != F.lag("kdoc").over(order)) | (F.col("s") - F.col("ks") != F.lag("s").over(order) - F.lag("ks").over(order)) | (F.col("s") > F.lag("e").over(order))
+    # a passage of min_words leaves SPAN words at either end: less in a row can't be of one
+    near = W.partitionBy("doc", "cluster")
+    hits = hits.withColumn("gap", F.coalesce(F.col("s") - F.max("e").over(order.rowsBetween(W.unboundedPreceding, -1)) > SPAN, F.lit(True)).cast("int"))
+    hits = hits.withColumn("cluster", F.sum("gap").over(order.rowsBetween(W.unboundedPreceding, 0)))
+    hits = hits.withColumn("extent", F.max("e").over(near) - F.min("s").over(near)).filter(F.col("extent") >= min_words - 2 * SPAN).drop("gap", "cluster", "extent")
     hits = hits.withColumn("new", F.coalesce(apart, F.lit(True)).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(W.unboundedPreceding, 0)))
     return hits.groupBy("doc", "run").agg(F.min("s").alias("s"), F.max("e").alias("e"), F.first("kdoc").alias("kdoc"), F.min("ks").alias("ks"), F.max("ke").alias("ke")).drop("run")
 
@@ -103,10 +116,10 @@ def _grow(pdf: pd.DataFrame) -> pd.DataFrame:
     """Verify region pairs and grow them; arrays hold the words from MARGIN before to MARGIN after a region."""
     out = []
     for r in pdf.itertuples(index=False):
-        x, y = np.asarray(r.w, np.int64), np.asarray(r.kw, np.int64)
+        x, y = np.asarray(r.w, np.int32), np.asarray(r.kw, np.int32)
         l, kl = min(r.s, MARGIN), min(r.ks, MARGIN)
         n, kn = r.e - r.s, r.ke - r.ks
-        a, b = np.unique(shingles(x[l : l + n].view(np.uint64))), np.unique(shingles(y[kl : kl + kn].view(np.uint64)))
+        a, b = np.unique(shingles(x[l : l + n].astype(np.uint64))), np.unique(shingles(y[kl : kl + kn].astype(np.uint64)))
         both = len(np.intersect1d(a, b, assume_unique=True))
         jaccard = both / max(1, len(a) + len(b) - both)
         if jaccard < MIN_JACCARD:
@@ -130,8 +143,7 @@ def repeated(docs: DataFrame, *, id_col="doc_id", text_col="text", min_words: in
     ids that stand for several texts are left alone; repeated rows count as one document; an empty table
     gives no rows; other columns are not read.
     """
-    rows = _eligible(docs, id_col, text_col)
-    rows = rows.join(_ambiguous(rows), "doc", "left_anti")
+    rows, repeats = _unambiguous(_eligible(docs, id_col, text_col))
     pairs = cut(regions(rows, min_words))
     wanted = pairs.select("doc", "s", "e").unionByName(pairs.select(F.col("kdoc").alias("doc"), F.col("ks").alias("s"), F.col("ke").alias("e"))).distinct()
     asked = wanted.groupBy("doc").agg(F.collect_list(F.struct("s", "e")).alias("asked"))  # a document's own regions
@@ -139,16 +151,20 @@ def repeated(docs: DataFrame, *, id_col="doc_id", text_col="text", min_words: in
     def fetch(batches):
         for b in batches:
             for d, t, own in zip(b["doc"], b["t"], b["asked"]):
-                w = word_hashes(bytes_of(t)).view(np.int64)
+                w = word_hashes(bytes_of(t)).astype(np.uint32).view(np.int32)
                 spans = [(r["s"], r["e"]) for r in own]
                 for lo in range(0, len(spans), 1000):
                     part = spans[lo : lo + 1000]
                     yield pd.DataFrame({"doc": d, "s": [s for s, _ in part], "e": [e for _, e in part], "w": [w[max(0, s - MARGIN) : e + MARGIN] for s, e in part]})
 
-    words = rows.join(asked, "doc").mapInPandas(fetch, "doc long, s int, e int, w array<long>")
-    words = cut(words.groupBy("doc", "s", "e").agg(F.first("w").alias("w")))
-    kept = words.select(F.col("doc").alias("kdoc"), F.col("s").alias("ks"), F.col("e").alias("ke"), F.col("w").alias("kw"))
-    both = pairs.join(words, ["doc", "s", "e"]).join(kept, ["kdoc", "ks", "ke"])
+    words = rows.join(asked, "doc").mapInPandas(fetch, "doc long, s int, e int, w array<int>")
+    if repeats:
+        words = words.groupBy("doc", "s", "e").agg(F.first("w").alias("w"))
+    # two uses of one exchange: the same frame by the same columns, so that texts are hashed once
+    own, kept = words.alias("own"), words.alias("kept")
+    at = lambda x, *on: [F.col(f"pairs.{a}") == F.col(f"{x}.{b}") for a, b in zip(on, ("doc", "s", "e"))]
+    both = pairs.alias("pairs").join(own, at("own", "doc", "s", "e")).join(kept, at("kept", "kdoc", "ks", "ke"))
+    both = both.select("pairs.*", F.col("own.w").alias("w"), F.col("kept.w").alias("kw"))
     grown = both.mapInPandas(lambda it: map(_grow, it), "doc long, s int, e int, kdoc long, ks int, jaccard double")
     order = W.partitionBy("doc").orderBy("s", "e", "kdoc", "ks")
     grown = grown.withColumn("far", F.max("e").over(order.rowsBetween(W.unboundedPreceding, -1)))
