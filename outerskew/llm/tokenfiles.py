@@ -14,8 +14,10 @@ from __future__ import annotations
 import os
 import re
 import struct
+import sys
 import uuid
 import zlib
+from array import array
 from functools import lru_cache
 
 import numpy as np
@@ -30,7 +32,8 @@ from outerskew.llm.common import fresh_dir
 END_ID = 2
 #: Bytes of ids after which a frame is closed.
 FRAME_BYTES = 1 << 16
-CACHED = 600_000
+#: Words kept, in either of two generations.
+CACHED = 1_000_000
 # Fixed values of the seekable layout: magic numbers of a skippable frame and of the footer.
 SKIPPABLE, INDEX_FRAME, SEEKABLE = 0x184D2A5E, 0x184D2A5D, 0x8F92EAB1
 
@@ -146,29 +149,52 @@ class CachedEncoder:
         self.width = 2 if self.tokenizer.get_vocab_size() <= 1 << 16 else 4
         self.dtype = f"<u{self.width}"
         self.known: dict[str, bytes] = {}
+        self.older: dict[str, bytes] = {}
+        self.marks = dict(zip(".,", self._encode([".", ","])))
 
     def _encode(self, texts: list[str]) -> list[bytes]:
-        return [np.array(e.ids, self.dtype).tobytes() for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        code = "H" if self.width == 2 else "I"
+        packed = [array(code, e.ids) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+        if sys.byteorder == "big":
+            for a in packed:
+                a.byteswap()
+        return [a.tobytes() for a in packed]
 
     def encode(self, texts: list[str]) -> list[bytes]:
-        known = self.known
+        known = self.known  # words after a blank; what stands at a text's head is encoded with the texts' own pieces
         if len(known) > CACHED:
-            known.clear()
-        pieces: list[list[str]] = []
+            self.older, known = known, {}
+            self.known = known
+        older = self.older
+        heads: list[str] = []
+        bodies: list[list[str]] = []
         for t in texts:
             if "  " in t or " \n" in t or "\n " in t or t[:1].isspace() or t[-1:].isspace() or _OTHER_SPACE.search(t):
-                pieces.append([t])
+                heads.append(t)
+                bodies.append([])
             else:
                 head, *rest = t.split(" ")
-                pieces.append([head, *[" " + w for w in rest]])
-        missing = list({p for own in pieces for p in own if p not in known})
-        for lo in range(0, len(missing), 4096):
-            part = missing[lo : lo + 4096]
-            known.update(zip(part, self._encode(part)))
-        out = [b"".join(map(known.__getitem__, own)) for own in pieces]
-        for p in missing:
-            if len(p) > 64:
-                del known[p]
+                heads.append(head)
+                bodies.append(rest)
+        found = [list(map(known.get, own)) for own in bodies]
+        missing = {w for own, got in zip(bodies, found) if None in got for w, ids in zip(own, got) if ids is None}
+        again = missing & older.keys()
+        known.update((w, older[w]) for w in again)
+        missing -= again
+        # a mark after letters is a pretoken of its own
+        marked = [w for w in missing if w[-1] in self.marks and w[:-1].isalpha()]
+        stems = {w[:-1] for w in marked}
+        known.update((w, older[w]) for w in stems & older.keys() if w not in known)
+        new = [w for w in missing.difference(marked) | stems if w not in known]
+        for lo in range(0, len(new), 4096):
+            part = new[lo : lo + 4096]
+            known.update(zip(part, self._encode([" " + w for w in part])))
+        known.update((w, known[w[:-1]] + self.marks[w[-1]]) for w in marked)
+        first: dict[str, bytes] = {h: b"" for h in heads}
+        first.update(zip(first, self._encode(list(first))))
+        out = [first[h] + b"".join(map(known.__getitem__, own) if None in got else got) for h, own, got in zip(heads, bodies, found)]
+        for w in [w for w in missing | stems if len(w) > 64]:
+            known.pop(w, None)
         return out
 
 
