@@ -2,8 +2,8 @@
 
 Templates are short, well-known notices.  The index holds, for each template word that is rare among
 the templates, its inverse template frequency and its postings (template, position).  A file looks up
-its few rarest licence words; each hit votes for a (template, file position - template position); the
-best vote's share of the template's weight is the score.  A label also needs its key phrase, word for
+all its rare words, so that one notice can't hide another; each hit votes for a (template, file position -
+template position); the best vote's share of the weight of the template's TOP_WORDS rarest words is the score.  A label also needs its key phrase, word for
 word.  The index is a literal of fixed size and the only thing that is broadcast; files without any
 key-phrase trigger word are settled by one pattern search and never exploded.
 """
@@ -81,8 +81,7 @@ def _scores(files: DataFrame) -> DataFrame:
     looked_up = F.create_map(*[x for w in rare for x in (F.lit(w), F.array(*[F.struct(F.lit(k).alias("t"), F.lit(p).alias("p")) for v, k, p in postings if v == w]))])
     weights = F.create_map(*[x for w in rare for x in (F.lit(w), F.lit(weight[w]))])
     words = files.filter("norm is not null").select("key", F.split(F.trim("norm"), "  ").alias("words"))
-    words = words.withColumn("top", F.slice(F.array_intersect(F.array(*map(F.lit, rare)), "words"), 1, TOP_WORDS)).filter("size(top) > 0")
-    hits = words.select("key", "top", F.posexplode("words").alias("at", "w")).filter("array_contains(top, w)")
+    hits = words.select("key", F.posexplode("words").alias("at", "w")).filter(F.col("w").isin(rare))
     votes = hits.select("key", "w", "at", F.explode(F.element_at(looked_up, F.col("w"))).alias("x")).select("key", "w", F.col("x.t").alias("t"), (F.col("at") - F.col("x.p")).alias("off")).distinct()
     best = votes.groupBy("key", "t", "off").agg(F.sum(F.element_at(weights, F.col("w"))).alias("v")).groupBy("key", "t").agg(F.max("v").alias("v"))
     share = F.least(F.lit(1.0), F.col("v") / F.element_at(F.array(*map(F.lit, totals)), F.col("t") + 1))

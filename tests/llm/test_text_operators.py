@@ -177,3 +177,15 @@ def test_license_labels(spark):
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
     got = {r["doc_id"]: (r["base_labels"], r["labels"], r["n_base"], r["first_word"], r["last_word"]) for r in licenses.scan(df).collect()}
     assert got == {0: ("apache", "apache", 1, 3, 3), 1: ("cc-by", "cc-by,cc-by-nc", 2, 1, 8), 2: ("", "proprietary", 0, None, None), 3: ("", "", 0, None, None), 4: ("", "", 0, None, None)}
+
+
+def test_notices_do_not_hide_each_other(spark):
+    """Every pair of notices in one file, and all of them: each label that a notice has alone stays."""
+    notices = [t if p in t else f"{p} {t}" for _, p, t in licenses.TEMPLATES]
+    n = len(notices)
+    texts = [*notices, *(f"{a} then {b}" for a in notices for b in notices), " then ".join(notices)]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r["doc_id"]: set(r["labels"].split(",")) for r in licenses.scan(df).collect()}
+    assert all(label in got[k] for k, (label, _, _) in enumerate(licenses.TEMPLATES))
+    assert all(got[n + i * n + j] >= got[i] | got[j] for i in range(n) for j in range(n))
+    assert got[n + n * n] == {label for label, _, _ in licenses.TEMPLATES}
