@@ -3,11 +3,11 @@
 Repeated passages begin anywhere in a line, so paragraphs are taken from the text itself: every run of
 SPAN five-word shingles is a paragraph, and its MinHash is the smallest hash in it.  Neighbouring paragraphs
 mostly share their MinHash, so a document keeps few distinct ones, and two successive ones with their
-distance make a band of two rows.  Two documents that share a passage of 51 words share at least one band,
-wherever it lies.  Colliding paragraphs are joined to the first document that has the band, runs of
-bands become regions, and regions are verified word by word: exact Jaccard similarity of their shingles, then
-growth at both ends while the words agree.  Each removal points to an earlier document, so clusters are
-stars whose centre stays.
+distance make a band of two rows.  Two documents that share 24 words in a row share at least one band,
+wherever they lie.  Colliding paragraphs are joined to the first document that has the band, runs of
+bands become regions, and regions grow word by word at both ends, across changed words too; what
+they grow to is verified by the exact Jaccard similarity of its shingles, or parted until it is met.  Each
+removal points to an earlier document.
 """
 
 from __future__ import annotations
@@ -24,11 +24,12 @@ from pyspark.sql import functions as F
 from outerskew.llm.common import bytes_of, cut
 
 SHINGLE = 5
-SPAN = 16
+#: A run of 2 * SPAN equal shingles always shares a band: 24 words, as one changed word leaves of 50.
+SPAN = 10
 MIN_JACCARD = 0.8
 MIN_WORDS = 50
-#: Words of context on either side of a region: what the bands of a passage may leave uncovered at an end, twice.
-MARGIN = 2 * (SPAN + SHINGLE)
+#: Words of either side that a changed place may have, and equal words that must follow it.
+GAP, RESUME = 10, 8
 _C = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xA0761D6478BD642F], np.uint64)
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
 
@@ -101,36 +102,70 @@ def regions(rows: DataFrame, min_words: int) -> DataFrame:
     all_bands = rows.mapInPandas(run, "doc long, band long, s int, e int")
     first = all_bands.groupBy("band").agg(F.min(F.struct("doc", "s", "e")).alias("k"), F.max("doc").alias("last")).filter("k.doc < last")
     hits = all_bands.join(first, "band").filter("doc > k.doc").select("doc", "s", "e", F.col("k.doc").alias("kdoc"), F.col("k.s").alias("ks"), F.col("k.e").alias("ke"))
-    order = W.partitionBy("doc").orderBy("s", "e")
-    apart = (F.col("kdoc") != F.lag("kdoc").over(order)) | (F.col("s") - F.col("ks") != F.lag("s").over(order) - F.lag("ks").over(order)) | (F.col("s") > F.lag("e").over(order))
-    # a passage of min_words leaves SPAN words at either end: less in a row can't be of one
-    near = W.partitionBy("doc", "cluster")
-    hits = hits.withColumn("gap", F.coalesce(F.col("s") - F.max("e").over(order.rowsBetween(W.unboundedPreceding, -1)) > SPAN, F.lit(True)).cast("int"))
-    hits = hits.withColumn("cluster", F.sum("gap").over(order.rowsBetween(W.unboundedPreceding, 0)))
-    hits = hits.withColumn("extent", F.max("e").over(near) - F.min("s").over(near)).filter(F.col("extent") >= min_words - 2 * SPAN).drop("gap", "cluster", "extent")
+    # runs on one diagonal of two documents; what lies between them is bridged when they are grown
+    diagonal = F.col("s") - F.col("ks")
+    order = W.partitionBy("doc").orderBy("kdoc", diagonal, "s", "e")
+    apart = (F.col("kdoc") != F.lag("kdoc").over(order)) | (diagonal != F.lag(diagonal).over(order)) | (F.col("s") > F.lag("e").over(order))
     hits = hits.withColumn("new", F.coalesce(apart, F.lit(True)).cast("int")).withColumn("run", F.sum("new").over(order.rowsBetween(W.unboundedPreceding, 0)))
     return hits.groupBy("doc", "run").agg(F.min("s").alias("s"), F.max("e").alias("e"), F.first("kdoc").alias("kdoc"), F.min("ks").alias("ks"), F.max("ke").alias("ke")).drop("run")
 
 
-def _grow(pdf: pd.DataFrame) -> pd.DataFrame:
-    """Verify region pairs and grow them; arrays hold the words from MARGIN before to MARGIN after a region."""
+def _equal_runs(x, y, hx, hy, i: int, j: int) -> list[tuple[int, int, int]]:
+    """(first, last + 1, first in y) of equal words from x[i], y[j] on, across changed places of up to GAP words."""
+    out = []
+    while True:
+        m = min(len(x) - i, len(y) - j)
+        same = x[i : i + m] == y[j : j + m]
+        n = m if same.all() else int(np.argmin(same))
+        if n:
+            out.append((i, i + n, j))
+        i, j = i + n, j + n
+        ahead = GAP + RESUME - SHINGLE + 1
+        same = hx[i : i + ahead, None] == hy[None, j : j + ahead]
+        if not same.any():
+            return out
+        last = RESUME - SHINGLE
+        r, c = np.nonzero(same[:-last, :-last] & same[last:, last:])
+        if not len(r):
+            return out
+        k = int(np.argmin(r + c + np.abs(r - c)))
+        i, j = i + int(r[k]), j + int(c[k])
+
+
+def _verified(runs: list, hx, hy):
+    """(first, last + 1, first in y, jaccard) of paragraphs: runs are parted at the widest change until Jaccard is met."""
+    todo = [runs]
+    while todo:
+        part = todo.pop()
+        (s, _, ks), (a, e, b) = part[0], part[-1]
+        if len(part) == 1:
+            yield s, e, ks, 1.0
+            continue
+        p, q = np.unique(hx[s : max(s, e - SHINGLE) + 1]), np.unique(hy[ks : max(ks, b + e - a - SHINGLE) + 1])
+        both = len(np.intersect1d(p, q, assume_unique=True))
+        jaccard = both / (len(p) + len(q) - both)
+        if jaccard >= MIN_JACCARD:
+            yield s, e, ks, jaccard
+            continue
+        width = [(max(v[0] - u[1], v[2] - u[2] - u[1] + u[0]), -min(u[1] - u[0], v[1] - v[0]), k + 1) for k, (u, v) in enumerate(zip(part, part[1:]))]
+        k = max(width)[2]
+        todo += [part[:k], part[k:]]
+
+
+def _grow(pdf: pd.DataFrame, margin: int) -> pd.DataFrame:
+    """Grow region pairs both ways and verify them; arrays hold the words from margin before to margin after a region."""
     out = []
     for r in pdf.itertuples(index=False):
         x, y = np.asarray(r.w, np.int32), np.asarray(r.kw, np.int32)
-        l, kl = min(r.s, MARGIN), min(r.ks, MARGIN)
-        n, kn = r.e - r.s, r.ke - r.ks
-        a, b = np.unique(shingles(x[l : l + n].astype(np.uint64))), np.unique(shingles(y[kl : kl + kn].astype(np.uint64)))
-        both = len(np.intersect1d(a, b, assume_unique=True))
-        jaccard = both / max(1, len(a) + len(b) - both)
-        if jaccard < MIN_JACCARD:
-            continue
-        m = min(l, kl)
-        same = x[l - m : l][::-1] == y[kl - m : kl][::-1]
-        left = m if same.all() else int(np.argmin(same))
-        m = min(len(x) - l - n, len(y) - kl - kn)
-        same = x[l + n : l + n + m] == y[kl + kn : kl + kn + m]
-        right = m if same.all() else int(np.argmin(same))
-        out.append((r.doc, r.s - left, r.e + right, r.kdoc, r.ks - left, jaccard))
+        hx, hy = shingles(x.astype(np.uint64)), shingles(y.astype(np.uint64))
+        l, kl = min(r.s, margin), min(r.ks, margin)
+        runs = _equal_runs(x, y, hx, hy, l, kl)
+        n, kn = len(x), len(y)
+        back = [(n - e, n - s, kn - j - (e - s)) for s, e, j in _equal_runs(x[::-1], y[::-1], hx[::-1], hy[::-1], n - l, kn - kl)][::-1]
+        if back and runs and back[-1][1] == l and back[-1][2] + l - back[-1][0] == kl:
+            runs[0] = (back[-1][0], runs[0][1], back.pop()[2])
+        for s, e, ks, jaccard in _verified(back + runs, hx, hy) if back or runs else ():
+            out.append((r.doc, r.s - l + s, r.s - l + e, r.kdoc, r.ks - kl + ks, jaccard))
     return pd.DataFrame(out, columns=["doc", "s", "e", "kdoc", "ks", "jaccard"])
 
 
@@ -138,11 +173,12 @@ def repeated(docs: DataFrame, *, id_col="doc_id", text_col="text", min_words: in
     """(doc_id, start_word, end_word, n_words, kept_doc_id, n_sources, jaccard): a row per passage to remove.
 
     Words are runs of other than ASCII white space, compared with A-Z in lower case.  A passage of min_words or more
-    that documents share stays in the one with the smallest id and is listed for all others, with the
+    that documents share, word for word or with changes that leave a Jaccard similarity of MIN_JACCARD, stays in the one with the smallest id and is listed for all others, with the
     smallest id that has the first part of it and the number of documents it was matched with.  Null texts, null ids and
     ids that stand for several texts are left alone; repeated rows count as one document; an empty table
     gives no rows; other columns are not read.
     """
+    margin = min_words + GAP  # so that the smallest passage is seen whole from any band in it
     rows, repeats = _unambiguous(_eligible(docs, id_col, text_col))
     pairs = cut(regions(rows, min_words))
     wanted = pairs.select("doc", "s", "e").unionByName(pairs.select(F.col("kdoc").alias("doc"), F.col("ks").alias("s"), F.col("ke").alias("e"))).distinct()
@@ -155,7 +191,7 @@ def repeated(docs: DataFrame, *, id_col="doc_id", text_col="text", min_words: in
                 spans = [(r["s"], r["e"]) for r in own]
                 for lo in range(0, len(spans), 1000):
                     part = spans[lo : lo + 1000]
-                    yield pd.DataFrame({"doc": d, "s": [s for s, _ in part], "e": [e for _, e in part], "w": [w[max(0, s - MARGIN) : e + MARGIN] for s, e in part]})
+                    yield pd.DataFrame({"doc": d, "s": [s for s, _ in part], "e": [e for _, e in part], "w": [w[max(0, s - margin) : e + margin] for s, e in part]})
 
     words = rows.join(asked, "doc").mapInPandas(fetch, "doc long, s int, e int, w array<int>")
     if repeats:
@@ -165,7 +201,7 @@ def repeated(docs: DataFrame, *, id_col="doc_id", text_col="text", min_words: in
     at = lambda x, *on: [F.col(f"pairs.{a}") == F.col(f"{x}.{b}") for a, b in zip(on, ("doc", "s", "e"))]
     both = pairs.alias("pairs").join(own, at("own", "doc", "s", "e")).join(kept, at("kept", "kdoc", "ks", "ke"))
     both = both.select("pairs.*", F.col("own.w").alias("w"), F.col("kept.w").alias("kw"))
-    grown = both.mapInPandas(lambda it: map(_grow, it), "doc long, s int, e int, kdoc long, ks int, jaccard double")
+    grown = both.mapInPandas(lambda it: (_grow(pdf, margin) for pdf in it), "doc long, s int, e int, kdoc long, ks int, jaccard double")
     order = W.partitionBy("doc").orderBy("s", "e", "kdoc", "ks")
     grown = grown.withColumn("far", F.max("e").over(order.rowsBetween(W.unboundedPreceding, -1)))
     grown = grown.withColumn("run", F.sum(F.coalesce((F.col("s") > F.col("far")).cast("int"), F.lit(1))).over(order.rowsBetween(W.unboundedPreceding, 0)))

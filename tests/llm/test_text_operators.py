@@ -189,3 +189,22 @@ def test_notices_do_not_hide_each_other(spark):
     assert all(label in got[k] for k, (label, _, _) in enumerate(licenses.TEMPLATES))
     assert all(got[n + i * n + j] >= got[i] | got[j] for i in range(n) for j in range(n))
     assert got[n + n * n] == {label for label, _, _ in licenses.TEMPLATES}
+
+
+def test_edited_passages(spark):
+    """Near copies of 60 to 200 words, with words changed, left out or put in, between other text."""
+    rng = random.Random(11)
+    words = lambda n: ["".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(n)]
+    docs, spans = {}, {}
+    for k in range(120):
+        n, changes = ((60, 1), (80, 1), (98, 1), (200, 4))[k % 4]
+        p, lead = words(n), words(rng.randint(0, 40))
+        q = list(p)
+        for c in range(changes, 0, -1):
+            at = n * c // (changes + 1)
+            q[at : at + 1] = ([words(1)[0]], [], [q[at], words(1)[0]])[k // 4 % 3]
+        docs[k], docs[1000 + k] = " ".join(words(20) + p + words(20)), " ".join(lead + q + words(30))
+        spans[1000 + k] = (k, len(lead), len(lead) + len(q))
+    df = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
+    got = {(r["doc_id"], r["kept_doc_id"], r["start_word"], r["end_word"]) for r in passages.repeated(df).collect()}
+    assert got == {(d, *x) for d, x in spans.items()}
