@@ -152,8 +152,8 @@ def _verified(runs: list, hx, hy):
         todo += [part[:k], part[k:]]
 
 
-def _grow(pdf: pd.DataFrame, margin: int) -> pd.DataFrame:
-    """Grow region pairs both ways and verify them; arrays hold the words from margin before to margin after a region."""
+def _grow(pdf: pd.DataFrame, margin: int, min_words: int) -> pd.DataFrame:
+    """Grow region pairs both ways and verify them; each must have min_words by itself.  Arrays hold the words from margin before to margin after a region."""
     out = []
     for r in pdf.itertuples(index=False):
         x, y = np.asarray(r.w, np.int32), np.asarray(r.kw, np.int32)
@@ -165,7 +165,8 @@ def _grow(pdf: pd.DataFrame, margin: int) -> pd.DataFrame:
         if back and runs and back[-1][1] == l and back[-1][2] + l - back[-1][0] == kl:
             runs[0] = (back[-1][0], runs[0][1], back.pop()[2])
         for s, e, ks, jaccard in _verified(back + runs, hx, hy) if back or runs else ():
-            out.append((r.doc, r.s - l + s, r.s - l + e, r.kdoc, r.ks - kl + ks, jaccard))
+            if e - s >= min_words:
+                out.append((r.doc, r.s - l + s, r.s - l + e, r.kdoc, r.ks - kl + ks, jaccard))
     return pd.DataFrame(out, columns=["doc", "s", "e", "kdoc", "ks", "jaccard"])
 
 
@@ -201,13 +202,13 @@ def repeated(docs: DataFrame, *, id_col="doc_id", text_col="text", min_words: in
     at = lambda x, *on: [F.col(f"pairs.{a}") == F.col(f"{x}.{b}") for a, b in zip(on, ("doc", "s", "e"))]
     both = pairs.alias("pairs").join(own, at("own", "doc", "s", "e")).join(kept, at("kept", "kdoc", "ks", "ke"))
     both = both.select("pairs.*", F.col("own.w").alias("w"), F.col("kept.w").alias("kw"))
-    grown = both.mapInPandas(lambda it: (_grow(pdf, margin) for pdf in it), "doc long, s int, e int, kdoc long, ks int, jaccard double")
+    grown = both.mapInPandas(lambda it: (_grow(pdf, margin, min_words) for pdf in it), "doc long, s int, e int, kdoc long, ks int, jaccard double")
     order = W.partitionBy("doc").orderBy("s", "e", "kdoc", "ks")
     grown = grown.withColumn("far", F.max("e").over(order.rowsBetween(W.unboundedPreceding, -1)))
     grown = grown.withColumn("run", F.sum(F.coalesce((F.col("s") > F.col("far")).cast("int"), F.lit(1))).over(order.rowsBetween(W.unboundedPreceding, 0)))
-    spans = grown.groupBy("doc", "run").agg(F.min("s").alias("start_word"), F.max("e").alias("end_word"), F.min("kdoc").alias("kept_doc_id"), F.countDistinct("kdoc").alias("n_sources"), F.min("jaccard").alias("jaccard"))
+    spans = grown.groupBy("doc", "run").agg(F.min("s").alias("start_word"), F.max("e").alias("end_word"), F.min("kdoc").alias("kept_doc_id"), F.countDistinct("kdoc").alias("n_sources"), F.min("jaccard").alias("jaccard"))  # a union of passages that each have min_words
     n = (F.col("end_word") - F.col("start_word")).alias("n_words")
-    return spans.select(F.col("doc").alias("doc_id"), "start_word", "end_word", n, "kept_doc_id", "n_sources", "jaccard").filter(F.col("n_words") >= min_words)
+    return spans.select(F.col("doc").alias("doc_id"), "start_word", "end_word", n, "kept_doc_id", "n_sources", "jaccard")
 
 
 def without(text: str | None, spans) -> str | None:

@@ -208,3 +208,16 @@ def test_edited_passages(spark):
     df = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
     got = {(r["doc_id"], r["kept_doc_id"], r["start_word"], r["end_word"]) for r in passages.repeated(df).collect()}
     assert got == {(d, *x) for d, x in spans.items()}
+
+
+def test_short_lines_of_several_documents_stay(spark):
+    """Two adjacent lines, each known from another document, are no passage; a passage among them is."""
+    rng = random.Random(12)
+    words = lambda n: " ".join("".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(n))
+    docs, whole = {}, words(55)
+    for k in range(40):
+        a, b = words((26, 30, 36, 45)[k % 4]), words((26, 30, 36, 45)[k % 4])
+        docs |= {2 * k: f"{words(30)} {a} {words(30)}", 2 * k + 1: f"{words(30)} {b} {words(30)}", 1000 + k: f"{words(20)} {a} {b} {words(20)}"}
+    docs |= {500: f"{words(30)} {whole}", 2000: f"{whole} {words(30)}"}
+    df = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
+    assert [(r["doc_id"], r["kept_doc_id"], r["start_word"], r["end_word"]) for r in passages.repeated(df).collect()] == [(2000, 500, 0, 55)]
