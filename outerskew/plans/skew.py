@@ -34,14 +34,15 @@ def heavy_keys_sampled(s: DataFrame, keys: list[str], t: int, seed_sql: str, mod
 def heavy_keys_summary(s: DataFrame, key: str, t: int, capacity: int = 4096) -> DataFrame:
     """(node, key, n): candidates from a frequent-items summary of fixed size for each node and partition, then counted exactly.
 
-    A partition's summary keeps at most `capacity` counters for each node; a key with more than t rows on a node is a candidate
-    unless its rows are spread so thin over partitions that each has at most rows/capacity of them.
+    A partition's summary keeps about `capacity` counters for each node and says how many rows of a key it may have dropped.
+    A key that no partition kept has at most the sum of these on its node; nodes where that is above t are counted whole.
     """
 
     def summarise(batches):
         import pandas as pd
 
         kept: dict[int, dict[int, int]] = {}
+        dropped: dict[int, int] = {}
         for b in batches:
             for (node, k), c in b.groupby(["node", key]).size().items():
                 own = kept.setdefault(int(node), {})
@@ -49,11 +50,17 @@ def heavy_keys_summary(s: DataFrame, key: str, t: int, capacity: int = 4096) ->
                 if len(own) > 2 * capacity:  # drop the smaller half at once
                     floor = sorted(own.values(), reverse=True)[capacity]
                     kept[int(node)] = {x: n - floor for x, n in own.items() if n > floor}
-        yield pd.DataFrame([(node, k) for node, own in kept.items() for k in own], columns=["node", key]).astype("int64")
-
-    found = s.select(F.col("node").cast("long").alias("node"), F.col(key).cast("long").alias(key)).filter(f"{key} is not null").mapInPandas(summarise, f"node long, {key} long")
-    found = found.select(F.col("node").cast("int").alias("node"), key).distinct()
-    return heavy_keys_exact(s.join(found, ["node", key], "left_semi"), [key], t)
+                    dropped[int(node)] = dropped.get(int(node), 0) + floor
+        rows = [(node, k, 0) for node, own in kept.items() for k in own] + [(node, None, n) for node, n in dropped.items()]
+        yield pd.DataFrame({"node": [r[0] for r in rows], key: pd.array([r[1] for r in rows], "Int64"), "dropped": [r[2] for r in rows]}).astype({"node": "int64", "dropped": "int64"})
+
+    present = s.filter(F.col(key).isNotNull())
+    found = present.select(F.col("node").cast("long").alias("node"), F.col(key).cast("long").alias(key)).mapInPandas(summarise, f"node long, {key} long, dropped long")
+    found = found.withColumn("node", F.col("node").cast("int"))
+    unsure = found.groupBy("node").agg(F.sum("dropped").alias("dropped")).filter(F.col("dropped") > t).select("node")
+    named = found.filter(F.col(key).isNotNull()).select("node", key).distinct().join(unsure, "node", "left_anti")
+    sure = present.join(named, ["node", key], "left_semi")
+    return heavy_keys_exact(sure.unionByName(present.join(unsure, "node", "left_semi")), [key], t)
 
 
 def split_heavy(s: DataFrame, heavy: DataFrame, keys: list[str]) -> DataFrame:

@@ -142,3 +142,15 @@ def test_threshold_and_chooser(spark):
     assert chooser.choose(10**9, 5, 5, 64, two_sided=True) == ("redistribute", "")
     run = chooser.outer_join(r, s, W_SPEC, w_placement(16))
     assert chooser.match_count(run, "qty") == 60_000 and chooser.unmatched_count(run, "qty") == 5_901
+
+
+def test_summary_keeps_heavy_keys_beyond_its_capacity(spark):
+    """More heavy keys than counters, and a node where nothing is dropped; all as by exact counts."""
+    from pyspark.sql import functions as F
+
+    from outerskew.plans.skew import heavy_keys_exact, heavy_keys_summary
+
+    s = spark.range(0, 9000, 1, 3).select(F.lit(0).alias("node"), (F.col("id") % 300).alias("k"))
+    s = s.unionByName(spark.range(0, 400, 1, 2).select(F.lit(1).alias("node"), (F.col("id") % 10).alias("k")))
+    want = sorted(map(tuple, heavy_keys_exact(s, ["k"], 16).select("node", "k", "n").collect()))
+    assert len(want) == 310 and sorted(map(tuple, heavy_keys_summary(s, "k", 16, capacity=32).select("node", "k", "n").collect())) == want
