@@ -11,8 +11,7 @@ from outerskew.functions.udfs import ZipfThresholds, cogroup_counter_join, udaf_
 from outerskew.operators.relational import asof_join, interval_join, preaggregated, range_join, salted_left_join
 from outerskew.plans.placement import node_sql
 from outerskew.plans.skew import heavy_keys_summary
-from outerskew.sources.tables import load, load_csv, load_json, load_orc, with_file_location, write_parquet
-from outerskew.streaming.events import shared
+from outerskew.sources.tables import fresh_dir, load, load_csv, load_json, load_orc, with_file_location, write_parquet
 from outerskew.workload import intervals, orders_r, zipf_lines
 
 SQL_TEXTS = {  # one text for both engines
@@ -72,7 +71,7 @@ def _round_trip(form: str):
     """nation written in a format and read back with its declared schema."""
 
     def query(spark, d):
-        nation, path = load(spark, d, "nation"), shared(spark, f"nation-{form}")
+        nation, path = load(spark, d, "nation"), fresh_dir(spark, f"nation-{form}")
         schema = "n_nationkey int, n_name string, n_regionkey int"
         if form == "parquet":
             write_parquet(nation, path, ["n_regionkey"])

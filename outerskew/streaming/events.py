@@ -2,20 +2,10 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from outerskew.sources.tables import load
-
-
-def shared(spark: SparkSession, name: str) -> str:
-    import os
-    import tempfile
-
-    at = spark.sparkContext.getConf().get("spark.checkpoint.dir") or os.path.join(tempfile.gettempdir(), "outerskew-checkpoints")
-    return f"{at.rstrip('/')}/{name}-{uuid.uuid4().hex}"
+from outerskew.sources.tables import fresh_dir, load, remove_dir
 
 
 def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -> DataFrame:
@@ -28,12 +18,13 @@ def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -
 def to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
     """All output of a stream over the files that are there now, from a Parquet sink in the shared folder."""
     spark = stream.sparkSession
-    out, log = shared(spark, "stream"), shared(spark, "stream-log")
+    out, log = fresh_dir(spark, "stream"), fresh_dir(spark, "stream-log")
     if mode == "append":
         q = stream.writeStream.format("parquet").option("path", out).option("checkpointLocation", log).trigger(availableNow=True).start()
     else:
         q = stream.writeStream.outputMode(mode).foreachBatch(lambda df, _: df.write.mode("overwrite").parquet(out)).option("checkpointLocation", log).trigger(availableNow=True).start()
     q.awaitTermination()
+    remove_dir(spark, log)  # the rows in out stay: the caller reads them
     return spark.read.schema(stream.schema).parquet(out)
 
 
