@@ -128,7 +128,7 @@ def scan_sql() -> str:
     n = lambda p: len(_spaced(p))
     units = lambda x: f"(length({x}) - length(replace({x}, ' ', ''))) // 2"
     return rf"""
-with rare(w, weight, nth) as (values {values((q(w), weight[w], k) for k, w in enumerate(rare))}),
+with rare(w, weight) as (values {values((q(w), weight[w]) for w in rare)}),
 posting(w, t, p) as (values {values((q(w), k, p) for w, k, p in postings)}),
 template(t, label, phrase, total) as (values {values((k, q(label), q(_spaced(p)), totals[k]) for k, (label, p, _) in enumerate(TEMPLATES))}),
 base(label, phrase, words) as (values {values((q(label), q(_spaced(p)), len(p.split())) for p, label in BASE)}),
@@ -139,8 +139,7 @@ b as (select row, sum((length(norm) - length(replace(norm, phrase, ''))) // leng
              max(f.n_words - base.words - {units("split_part(norm, phrase, -1)")}) as last_word, list(label) as labels
       from f join base on contains(norm, phrase) group by row),
 u as (select row, unnest(words) as w, generate_subscripts(words, 1) - 1 as pos from f),
-o as (select row, w, weight, pos, dense_rank() over (partition by row order by nth) as nth from u join rare using (w)),
-v as (select distinct row, w, weight, t, pos - p as off from o join posting using (w) where nth <= {TOP_WORDS}),
+v as (select distinct row, w, weight, t, pos - p as off from u join rare using (w) join posting using (w)),
 s as (select row, t, max(v) as v from (select row, t, off, sum(weight) as v from v group by all) group by all),
 m as (select row, label, least(1.0, v / total) as score from s join template using (t) join f using (row) where contains(norm, phrase) and least(1.0, v / total) >= {MIN_SCORE}),
 g as (select row, list(label) as labels, max(score) as score from m group by row)
