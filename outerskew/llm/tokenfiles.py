@@ -4,26 +4,28 @@ A shard is a sequence of zstandard frames with content checksums, each with the
 (little-endian unsigned, 2 bytes if the vocabulary allows, else 4), then a skippable frame with the document
 index, then a skippable frame in the public seekable layout: compressed size, size and checksum of each frame,
 and a 9-byte footer.  A reader takes the footer, the seek table and the index, and decompresses only the frames of
-the documents it wants.  Documents are dealt to shards by ranges of their ids, whose bounds come from
-quantiles of the ids alone, so texts are shuffled once and tokenised where they are written.  A task writes
+the documents it wants.  Documents are dealt to shards by ranges of their ids, so texts are shuffled once and
+tokenised where they are written.  A task writes
 under a name of its own and then moves its shard into place, so a repeated task does no harm.
 """
 
 from __future__ import annotations
 
+import json
 import os
 import re
 import struct
-import sys
 import uuid
 import zlib
-from array import array
 from functools import lru_cache
 
 import numpy as np
 import pandas as pd
+import pyarrow as pa
+import pyarrow.compute as pc
 import xxhash
 import zstandard
+from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,8 +34,12 @@ from outerskew.llm.common import fresh_dir
 END_ID = 2
 #: Bytes of ids after which a frame is closed.
 FRAME_BYTES = 1 << 16
-#: Words kept, in either of two generations.
-CACHED = 1_000_000
+#: Pieces of text that an encoder keeps; beyond them it starts anew.
+CACHED = 1_200_000
+#: Characters that are encoded at once.
+BULK = 4_000_000
+#: Bytes of text in a shard of a large table, and the least in one of a small table that all cores should share.
+SHARD_BYTES, SMALL_SHARD_BYTES = 128 << 20, 1 << 20
 # Fixed values of the seekable layout: magic numbers of a skippable frame and of the footer.
 SKIPPABLE, INDEX_FRAME, SEEKABLE = 0x184D2A5E, 0x184D2A5D, 0x8F92EAB1
 
@@ -129,15 +135,18 @@ class ShardReader:
         return np.frombuffer(raw, f"<u{self.width}", int(self.n_tokens[k]), lo)
 
 
-_OTHER_SPACE = re.compile(r"[^\S \n]|[\x1c-\x1f]")
+#: Marks that are cut off a new word's end, if a letter stands before them.
+MARKS = "!#$%&*+,-./:;<=>?@^_|~)]}"
+_PIECES = re.compile(r"(?<=\S)(?=[ \n]\S)")
 
 
 class CachedEncoder:
-    """Encodes texts with the tokenizers library, in pieces that begin at single blanks between words.
+    """Encodes texts with the tokenizers library, in pieces that are encoded once while a bounded table holds them.
 
-    A byte-level pattern always begins a new pretoken at a blank that has no white space beside it, so such pieces are
-    encoded independently; their ids are kept in a bounded table.  Texts with other white space beside blanks are
-    encoded whole.
+    The byte-level pattern begins a new pretoken at every blank or line end that stands alone between two other characters, and
+    nothing to its right depends on what is left of it; so texts are cut there.  Added tokens hold no white space, so
+    no cut goes through one; a tokenizer where they could (or that has a normalizer) gets whole texts.  New
+    pieces are encoded as one long text, and told apart again by the number of bytes that each id stands for.
     """
 
     def __init__(self, path: str):
@@ -145,58 +154,131 @@ class CachedEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
-        self.width = 2 if self.tokenizer.get_vocab_size() <= 1 << 16 else 4
+        size = self.tokenizer.get_vocab_size()
+        self.width = 2 if size <= 1 << 16 else 4
         self.dtype = f"<u{self.width}"
-        self.known: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
-        self.marks = dict(zip(".,", self._encode([".", ","])))
-
-    def _encode(self, texts: list[str]) -> list[bytes]:
-        code = "H" if self.width == 2 else "I"
-        packed = [array(code, e.ids) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
-        if sys.byteorder == "big":
-            for a in packed:
-                a.byteswap()
-        return [a.tobytes() for a in packed]
-
-    def encode(self, texts: list[str]) -> list[bytes]:
-        known = self.known  # words after a blank; what stands at a text's head is encoded with the texts' own pieces
-        if len(known) > CACHED:
-            self.older, known = known, {}
-            self.known = known
-        older = self.older
-        heads: list[str] = []
-        bodies: list[list[str]] = []
+        plan = json.loads(self.tokenizer.to_str())
+        added = plan["added_tokens"]
+        byte_level = plan["normalizer"] is None and plan["model"]["type"] == "BPE" and plan["pre_tokenizer"] == {"type": "ByteLevel", "add_prefix_space": False, "trim_offsets": plan["pre_tokenizer"].get("trim_offsets"), "use_regex": True}
+        self.cut = byte_level and not any(a["lstrip"] or a["rstrip"] or a["single_word"] or any(c.isspace() for c in a["content"]) for a in added)
+        self.added = re.compile("|".join(re.escape(a["content"]) for a in added)) if added else None
+        # a byte-level vocabulary writes each byte as one character
+        self.bytes_of = np.zeros(size, np.int64)
+        for piece, i in self.tokenizer.get_vocab(with_added_tokens=False).items():
+            self.bytes_of[i] = len(piece)
+        for a in added:
+            self.bytes_of[a["id"]] = len(a["content"].encode())
+        self._clear()
+
+    def _clear(self) -> None:
+        """The table: pieces by number; piece k has the ids flat[at[k] : at[k] + n[k]]."""
+        self.known: dict[str, int] = {}
+        self.flat, self.used = np.zeros(1 << 16, self.dtype), 0
+        self.at, self.n, self.pieces = np.zeros(1 << 14, np.int64), np.zeros(1 << 14, np.int64), 0
+
+    def _whole(self, texts: list[str]) -> list[np.ndarray]:
+        return [np.array(e.ids, self.dtype) for e in self.tokenizer.encode_batch_fast(texts, add_special_tokens=False)]
+
+    def _put(self, names: list[str], ids: np.ndarray, n: np.ndarray) -> None:
+        """Names of pieces, their ids one after the other, and their numbers of ids."""
+        while self.used + len(ids) > len(self.flat):
+            self.flat = np.concatenate([self.flat, np.zeros_like(self.flat)])
+        while self.pieces + len(n) > len(self.n):
+            self.at, self.n = np.concatenate([self.at, np.zeros_like(self.at)]), np.concatenate([self.n, np.zeros_like(self.n)])
+        self.flat[self.used : self.used + len(ids)] = ids
+        self.at[self.pieces : self.pieces + len(n)] = self.used + np.cumsum(n) - n
+        self.n[self.pieces : self.pieces + len(n)] = n
+        self.known.update(zip(names, range(self.pieces, self.pieces + len(n))))
+        self.used, self.pieces = self.used + len(ids), self.pieces + len(n)
+
+    def _learn(self, names: list[str]) -> None:
+        """Encode pieces: a name that begins with a line end stands for itself, any other for a blank and itself."""
+        for lo in range(0, len(names), 1 << 14):
+            part = names[lo : lo + (1 << 14)]
+            units = [w if w[:1] == "\n" else " " + w for w in part]
+            ids = self._whole(["x" + "".join(units)])[0]  # a letter, so that the first piece begins as all others
+            head = int(np.searchsorted(np.cumsum(self.bytes_of[ids]), 1)) + 1
+            ends = np.cumsum([len(u.encode("utf-8", "surrogatepass")) for u in units])
+            edge = np.searchsorted(np.cumsum(self.bytes_of[ids[head:]]), ends) + 1
+            self._put(part, ids[head:], np.diff(np.r_[0, edge]))
+
+    def _find(self, names: list[str]) -> None:
+        """Make all names known."""
+        missing = {w for w in names if w not in self.known}
+        stems, marks, cut = [], [], []
+        for w in missing:
+            stem = w.rstrip(MARKS)
+            # a run of marks after a letter is a pretoken of its own
+            if len(stem) < len(w) and "A" <= stem[-1:] < "\u0250" and stem[-1].isalpha() and not (self.added and self.added.search(w)):
+                cut.append(w)
+                stems.append(stem)
+                marks.append(w[len(stem) :])
+        self._learn(list((missing.difference(cut) | set(stems)) - self.known.keys()))
+        new = [m for m in set(marks) if "\0" + m not in self.known]
+        if new:
+            got = self._whole(new)
+            self._put(["\0" + m for m in new], np.concatenate(got), np.array(list(map(len, got))))
+        if cut:
+            both = np.empty(2 * len(cut), np.int64)
+            both[::2] = np.fromiter(map(self.known.__getitem__, stems), np.int64, len(cut))
+            both[1::2] = np.fromiter((self.known["\0" + m] for m in marks), np.int64, len(cut))
+            self._put(cut, self._gather(both), self.n[both].reshape(-1, 2).sum(1))
+
+    def _gather(self, k: np.ndarray) -> np.ndarray:
+        """The ids of pieces, one after the other."""
+        n = self.n[k]
+        return self.flat[np.arange(int(n.sum())) + np.repeat(self.at[k] - (np.cumsum(n) - n), n)]
+
+    def encode(self, texts: list[str]) -> list[np.ndarray]:
+        """Ids of whole texts.  Their pieces are made distinct by Arrow, so Python sees each once."""
+        if not self.cut:
+            return self._whole(texts)
+        if self.pieces > CACHED or self.used > 16 * CACHED:
+            self._clear()
+        heads, bodies = [], []
         for t in texts:
-            if "  " in t or " \n" in t or "\n " in t or t[:1].isspace() or t[-1:].isspace() or _OTHER_SPACE.search(t):
+            edges = [i for i in (t.find(" "), t.find("\n")) if i >= 0]
+            # "\0" names what isn't a text's piece
+            if not edges or "  " in t or "\n\n" in t or " \n" in t or "\n " in t or "\0" in t or t[0].isspace() or t[-1].isspace():
                 heads.append(t)
-                bodies.append([])
+                bodies.append(None)
             else:
-                head, *rest = t.split(" ")
-                heads.append(head)
-                bodies.append(rest)
-        found = [list(map(known.get, own)) for own in bodies]
-        missing = {w for own, got in zip(bodies, found) if None in got for w, ids in zip(own, got) if ids is None}
-        again = missing & older.keys()
-        known.update((w, older[w]) for w in again)
-        missing -= again
-        # a mark after letters is a pretoken of its own
-        marked = [w for w in missing if w[-1] in self.marks and w[:-1].isalpha()]
-        stems = {w[:-1] for w in marked}
-        known.update((w, older[w]) for w in stems & older.keys() if w not in known)
-        new = [w for w in missing.difference(marked) | stems if w not in known]
-        for lo in range(0, len(new), 4096):
-            part = new[lo : lo + 4096]
-            known.update(zip(part, self._encode([" " + w for w in part])))
-        known.update((w, known[w[:-1]] + self.marks[w[-1]]) for w in marked)
-        first: dict[str, bytes] = {h: b"" for h in heads}
-        first.update(zip(first, self._encode(list(first))))
-        out = [first[h] + b"".join(map(known.__getitem__, own) if None in got else got) for h, own, got in zip(heads, bodies, found)]
-        for w in [w for w in missing | stems if len(w) > 64]:
-            known.pop(w, None)
+                heads.append(t[: min(edges)])
+                bodies.append(t[min(edges) :].replace("\n", " \n")[1:])
+        split = pc.split_pattern(pa.array(bodies, pa.large_string()), " ")
+        named = split.flatten().dictionary_encode()
+        names, which, edge = named.dictionary.to_pylist(), named.indices.to_numpy(zero_copy_only=False), split.offsets.to_numpy()
+        number = list(map(self.known.get, names))
+        if None in number:
+            new = [k for k, x in enumerate(number) if x is None]
+            # other white space at a piece's edge: its texts can't be cut there
+            bad = [k for k in new if names[k][:1].isspace() and (names[k][0] != "\n" or names[k][1:2].isspace()) or names[k][-1:].isspace()]
+            for k in set((np.searchsorted(edge, np.flatnonzero(np.isin(which, bad)), "right") - 1).tolist()) if bad else ():
+                heads[k], bodies[k] = texts[k], None
+            odd = set(bad)
+            new = [k for k in new if k not in odd]
+            self._find([names[k] for k in new])
+            for k in new:
+                number[k] = self.known[names[k]]
+                if len(names[k]) > 64:
+                    del self.known[names[k]]
+            for k in bad:
+                number[k] = 0  # not used
+        which = np.array(number, np.int64)[which]
+        out = []
+        for first, own, lo, hi in zip(self._in_parts(heads), bodies, edge.tolist(), edge[1:].tolist()):
+            out.append(first if own is None else np.concatenate([first, self._gather(which[lo:hi])]))
         return out
 
+    def _in_parts(self, texts: list[str]) -> list[np.ndarray]:
+        """Texts with any white space, cut where that is allowed, by the library alone."""
+        parts = [_PIECES.split(t) if len(t) > 64 else [t] for t in texts]
+        distinct = dict.fromkeys(p for own in parts for p in own)
+        names = list(distinct)
+        for lo in range(0, len(names), 4096):
+            distinct.update(zip(names[lo : lo + 4096], self._whole(names[lo : lo + 4096])))
+        return [distinct[own[0]] if len(own) == 1 else np.concatenate([distinct[p] for p in own]) for own in parts]
+
 
 @lru_cache(2)
 def encoder(path: str) -> CachedEncoder:
@@ -219,17 +301,17 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, *, id_col="doc_id",
     """Tokenise every whole text, write it with END_ID to shards under path in ascending id order, and return the manifest.
 
     The manifest has a row per shard, in order: (shard, file, n_docs, n_tokens, n_bytes).  It is the only thing that comes to the
-    driver.  Null texts are empty and give END_ID alone; null ids come first; repeated ids are ordered by
-    their text; an empty table gives no shards; other columns are not read.  docs may not change meanwhile.
+    driver.  The number of shards follows from the bytes of text; rows are ranged by id and by a hash of the text, so that an id
+    of very many rows has several shards.  Null texts are empty and give END_ID alone; null ids come first; repeated ids are ordered by
+    that hash, then by their text; an empty table gives no shards; other columns are not read.  docs may not change meanwhile.
     """
     spark = docs.sparkSession
-    n = shards or int(spark.conf.get("spark.sql.shuffle.partitions"))
     rows = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.coalesce(F.col(text_col), F.lit("")).alias("t"))
-    bounds = rows.agg(F.percentile_approx("doc_id", [k / n for k in range(1, n)] or [0.5], 100 * n)).head()[0] or []
-    bounds = sorted(set(bounds)) if n > 1 else []
-    # the number of bounds below an id is its shard
-    shard = F.size(F.filter(F.lit(bounds).cast("array<bigint>"), lambda b: b < F.col("doc_id"))) if len(bounds) < 16 else _search(F.col("doc_id"), bounds)
-    placed = rows.withColumn("shard", F.coalesce(shard, F.lit(0)).cast("int")).repartitionById(n, "shard").sortWithinPartitions(F.col("doc_id").asc_nulls_first(), "t")
+    if shards is None:
+        total = rows.agg(F.sum(F.octet_length("t"))).head()[0] or 0
+        shards = max(-(-total // SHARD_BYTES), min(8 * spark.sparkContext.defaultParallelism, -(-total // SMALL_SHARD_BYTES)), 1)
+    order = [F.col("doc_id").asc_nulls_first(), F.col("h").asc()]
+    placed = rows.withColumn("h", F.xxhash64("t")).repartitionByRange(shards, *order).sortWithinPartitions(*order, "t").drop("h")
 
     def write(batches):
         enc = encoder(tokenizer)
@@ -237,18 +319,18 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, *, id_col="doc_id",
         fs, at = filesystem(path)
         fs.create_dir(at, recursive=True)
         own = f"{at}/.{uuid.uuid4().hex}.part"
-        writer, shard, total = None, None, 0
+        writer, shard, total = None, TaskContext.get().partitionId(), 0
         with fs.open_output_stream(own) as out:
             for b in batches:
                 if not len(b):
                     continue
                 if writer is None:
-                    writer, shard = ShardWriter(out, enc.width), int(b["shard"].iloc[0])
+                    writer = ShardWriter(out, enc.width)
                 ids = (None if pd.isna(i) else int(i) for i in b["doc_id"].astype("object"))
-                for part in _bulks(zip(ids, b["t"]), 2_000_000):
+                for part in _bulks(zip(ids, b["t"]), BULK):
                     for (i, _), x in zip(part, enc.encode([t for _, t in part])):
-                        writer.add(i, x + end)
-                        total += len(x) // enc.width + 1
+                        writer.add(i, x.tobytes() + end)
+                        total += len(x) + 1
             if writer is not None:
                 writer.close()
         if writer is None:
@@ -264,17 +346,6 @@ def write_shards(docs: DataFrame, path: str, tokenizer: str, *, id_col="doc_id",
     return spark.createDataFrame(made, "shard int, file string, n_docs long, n_tokens long, n_bytes long")
 
 
-def _search(x, bounds: list[int]):
-    """Number of bounds below x, by binary search as nested conditions over bounds of fixed number."""
-    def node(lo: int, hi: int):
-        if lo == hi:
-            return F.lit(lo)
-        mid = (lo + hi) // 2
-        return F.when(x > F.lit(bounds[mid]), node(mid + 1, hi)).otherwise(node(lo, mid))
-
-    return F.when(x.isNull(), F.lit(0)).otherwise(node(0, len(bounds)))
-
-
 def read_shards(spark: SparkSession, path: str, manifest: DataFrame) -> DataFrame:
     """(doc_id, start, n_tokens, ids_crc32) of every document, from the files; start counts the ids of all documents before."""
     rows, before = [], 0
@@ -302,5 +373,3 @@ def token_file_digests(docs: DataFrame, tokenizer: str, **options) -> DataFrame:
     path = fresh_dir(docs.sparkSession, "token-shards")
     manifest = write_shards(docs, path, tokenizer, **options)
     return read_shards(docs.sparkSession, path, manifest)
-
-
