@@ -9,19 +9,22 @@ from __future__ import annotations
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import cut
+from outerskew.llm.common import cut, lookup
 
 
-def _star(edges: DataFrame, large: bool) -> DataFrame:
-    """edges (a, b) with a > b.  Large: hang a's larger neighbours from its smallest; small: its smaller ones and itself."""
+def _star(edges: DataFrame, n: int, large: bool) -> DataFrame:
+    """edges (a, b) with a > b, n of them.  Large: hang a's larger neighbours from its smallest; small: its smaller ones and itself.
+
+    The node of a great class has an edge to each of the others, so neighbours meet by lookup(), which leaves such edges in place.
+    """
     if large:
         both = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"))
-        moved = both.filter("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        low = both.groupBy("a").agg(F.least(F.min("b"), F.col("a")).alias("m"), F.count("*").alias("degree"))
+        moved = lookup(both.filter("b > a"), low, ["a"], "degree", 2 * n).select(F.col("b").alias("a"), F.col("m").alias("b"))
         # a node's own edge to its smallest neighbour is the moved edge of that neighbour
     else:
-        low = edges.groupBy("a").agg(F.min("b").alias("m"))
-        moved = edges.join(low, "a").filter("b > m").select(F.col("b").alias("a"), F.col("m").alias("b"))
+        low = edges.groupBy("a").agg(F.min("b").alias("m"), F.count("*").alias("degree"))
+        moved = lookup(edges, low, ["a"], "degree", n).filter("b > m").select(F.col("b").alias("a"), F.col("m").alias("b"))
         moved = moved.unionByName(low.select("a", F.col("m").alias("b")))
     return moved.filter("a <> b").distinct()
 
@@ -36,5 +39,5 @@ def components(edges: DataFrame, a: str = "a", b: str = "b") -> DataFrame:
         if now == last or not now[0]:
             break
         last = now
-        e = cut(_star(_star(e, True), False))
+        e = cut(_star(cut(_star(e, now[0], True)), now[0], False))
     return e.select(F.col("a").alias("node"), F.col("b").alias("component")).unionByName(e.select(F.col("b").alias("node"), F.col("b").alias("component")).distinct())

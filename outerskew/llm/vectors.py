@@ -1,7 +1,7 @@
 """Near-duplicate embeddings by iterative quantisation and multi-index Hamming tables.
 
 A rotation learned on a bounded sample turns centred vectors into balanced binary codes.  Each code is cut into
-TABLES blocks, and vectors of one label that agree on a block are candidates, which the original
+blocks, whose width and number grow with the table, and vectors of one label that agree on a block are candidates, which the original
 vectors then decide, in double precision.  Equal vectors are one entry with a count.  A bucket with many
 entries is cut into chunks and each pair of chunks is a work item of bounded size; a pair of vectors is
 judged only at the first block where it agrees.  Work items return counts and a forest of links,
@@ -18,17 +18,31 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import cut
+from outerskew.llm.common import cut, lookup
 from outerskew.llm.components import components
 
-TABLES = 8
 MIN_COSINE = 0.98
+#: Expected share of linked pairs that agree on no block, and blocks of a code of the smallest width.
+MISSED, LEAST_TABLES, LEAST_BITS = 0.001, 8, 8
+#: Entries that a block value should have on average.
+BUCKET = 64
 #: Documented bound of the sample on which the rotation is learned.
 SAMPLE = 20_000
 #: Entries in a chunk of a bucket; a work item compares two chunks at most.
 CHUNK = 1024
-#: Entries that one task should get, on average.
-TASK_ENTRIES = 20_000
+#: Bytes of vectors that one task should get, on average.
+TASK_BYTES = 16 << 20
+
+
+def shape(n: int, min_cosine: float = MIN_COSINE, block_bits: int | None = None) -> tuple[int, int]:
+    """(tables, bits of a block) for labels of up to n distinct vectors.
+
+    Blocks widen with log2(n), so that buckets keep their size; as a bit of a pair at min_cosine differs with probability
+    acos(min_cosine) / pi, as many blocks are taken as leave MISSED of such pairs without an equal one.
+    """
+    bits = block_bits or max(LEAST_BITS, math.ceil(math.log2(max(1, n) / BUCKET)))
+    equal = (1 - math.acos(max(-1.0, min(1.0, min_cosine))) / math.pi) ** bits
+    return max(LEAST_TABLES, math.ceil(math.log(MISSED) / math.log1p(-min(equal, 1 - 1e-9)))), bits
 
 
 @dataclass
@@ -37,21 +51,22 @@ class Rotation:
 
     mean: np.ndarray
     axes: np.ndarray
+    tables: int
 
     def blocks(self, x: np.ndarray) -> np.ndarray:
-        """(n, TABLES) block values of (n, dim) vectors."""
+        """(n, tables) block values of (n, dim) vectors."""
         bits = (x / np.linalg.norm(x, axis=1, keepdims=True) - self.mean) @ self.axes > 0
-        width = bits.shape[1] // TABLES
-        return (bits.reshape(len(x), TABLES, width).astype(np.int64) << np.arange(width)).sum(2)
+        width = bits.shape[1] // self.tables
+        return (bits.reshape(len(x), self.tables, width).astype(np.int64) << np.arange(width)).sum(2)
 
 
-def learn(x: np.ndarray, bits: int, rounds: int = 30, seed: int = 0) -> Rotation:
+def learn(x: np.ndarray, tables: int, block_bits: int, rounds: int = 30, seed: int = 0) -> Rotation:
     """Iterative quantisation: alternate between the codes of rotated principal components and the rotation that fits them best.
 
     More bits than dimensions come from further rotations of the same components.
     """
     rng = np.random.default_rng(seed)
-    dim = x.shape[1]
+    dim, bits = x.shape[1], tables * block_bits
     if len(x):
         x = x / np.linalg.norm(x, axis=1, keepdims=True)
     mean = x.mean(0) if len(x) else np.zeros(dim)
@@ -67,18 +82,18 @@ def learn(x: np.ndarray, bits: int, rounds: int = 30, seed: int = 0) -> Rotation
             u, _, w = np.linalg.svd(np.where(v @ turn > 0, 1.0, -1.0).T @ v)
             turn = (u @ w).T
         axes.append(part @ turn)
-    return Rotation(mean, np.hstack(axes))
+    return Rotation(mean, np.hstack(axes), tables)
 
 
-def fit(vectors: DataFrame, block_bits: int, *, sample: int = SAMPLE) -> dict[int, Rotation]:
-    """Rotations by dimension from about `sample` of the distinct vectors (columns node, v), those that hash lowest."""
+def fit(vectors: DataFrame, tables: int, block_bits: int, *, sample: int = SAMPLE) -> dict[int, Rotation]:
+    """Rotations by dimension from about `sample` of the distinct vectors (columns node, u), those that hash lowest."""
     total = vectors.count()
     share = min(1.0, sample / max(1, total))
-    rows = vectors.filter(F.pmod(F.xxhash64("node"), F.lit(1 << 20)) < share * (1 << 20)).orderBy("node").select("v").toPandas()["v"]  # bounded
+    rows = vectors.filter(F.pmod(F.xxhash64("node"), F.lit(1 << 20)) < share * (1 << 20)).orderBy("node").select("u").toPandas()["u"]  # bounded
     by_dim: dict[int, list] = {}
     for v in rows:
         by_dim.setdefault(len(v), []).append(v)
-    return {d: learn(np.array(v, np.float64), TABLES * block_bits) for d, v in by_dim.items()}
+    return {d: learn(np.array(v, np.float64), tables, block_bits) for d, v in by_dim.items()}
 
 
 def _matrix(column) -> np.ndarray:
@@ -87,8 +102,8 @@ def _matrix(column) -> np.ndarray:
 
 def _judge(a: pd.DataFrame, b: pd.DataFrame | None, table: int, min_cosine: float):
     """Links of one work item: counts per node and a forest of edges.  b is None for a chunk with itself."""
-    x = _matrix(a["v"])
-    y = x if b is None else _matrix(b["v"])
+    x = _matrix(a["u"])
+    y = x if b is None else _matrix(b["u"])
     cos = (x @ y.T) / np.outer(np.linalg.norm(x, axis=1), np.linalg.norm(y, axis=1))
     ok = cos >= min_cosine
     p = np.array(a["blocks"].tolist(), np.int64)
@@ -134,39 +149,41 @@ def near_duplicates(rows: DataFrame, *, id_col="vec_id", vector_col="embedding",
     finite = lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < float("inf"))
     good = F.col("label").isNotNull() & F.col("vec_id").isNotNull() & F.coalesce(F.forall("v", finite) & F.exists("v", lambda x: x != 0.0), F.lit(False))
     all_rows = all_rows.withColumn("good", good)
-    # scaled by its largest component a vector can't overflow; cosines don't change by more than rounding
-    classes = cut(all_rows.filter("good").groupBy("label", "v").agg(F.min("vec_id").alias("node"), F.count("*").alias("copies")))
-    n = classes.groupBy("label").count().agg(F.max("count")).head()[0] or 0
-    width = block_bits or min(16, max(8, math.ceil(math.log2(max(1, n) / 64))))
-    model = rows.sparkSession.sparkContext.broadcast(fit(classes, width, sample=sample))
+    # u is v times a power of two, exactly, so that its largest component is about 1: no square overflows or vanishes
+    power = F.pow(F.lit(2.0), F.greatest(F.floor(F.log2(F.array_max(F.transform("v", F.abs)))), F.lit(-1074)).cast("double"))
+    classes = all_rows.filter("good").groupBy("label", "v").agg(F.min("vec_id").alias("node"), F.count("*").alias("copies"))
+    classes = cut(classes.withColumn("_p", power).withColumn("u", F.expr("transform(v, x -> x / _p)")).drop("_p"))
+    most = classes.groupBy("label").agg(F.count("*").alias("n"), F.max(F.size("v")).alias("dim"), F.sum("copies").alias("rows")).agg(F.max("n").alias("n"), F.sum("n").alias("all"), F.max("dim").alias("dim"), F.sum("rows").alias("rows")).head()
+    tables, width = shape(most["n"] or 0, min_cosine, block_bits)
+    model = rows.sparkSession.sparkContext.broadcast(fit(classes, tables, width, sample=sample))
 
     def code(batches):
         for b in batches:
-            out = np.zeros((len(b), TABLES), np.int64)
-            dims = b["v"].map(len).to_numpy()
+            out = np.zeros((len(b), tables), np.int64)
+            dims = b["u"].map(len).to_numpy()
             for d in np.unique(dims):
-                x = np.array(b["v"][dims == d].tolist(), np.float64)
-                x /= np.abs(x).max(1, keepdims=True)
-                r = model.value.get(int(d)) or learn(np.zeros((0, int(d))), TABLES * width)
+                x = np.array(b["u"][dims == d].tolist(), np.float64)
+                r = model.value.get(int(d)) or learn(np.zeros((0, int(d))), tables, width)
                 out[dims == d] = r.blocks(x)
-            yield pd.DataFrame({"label": b["label"], "node": b["node"], "copies": b["copies"], "v": b["v"], "blocks": list(out)})
+            yield pd.DataFrame({"label": b["label"], "node": b["node"], "copies": b["copies"], "u": b["u"], "blocks": list(out)})
 
     kind = classes.schema["label"].dataType.simpleString()
-    coded = cut(classes.select("label", "node", "copies", "v").mapInPandas(code, f"label {kind}, node long, copies long, v array<double>, blocks array<long>"))
-    keyed = coded.select("label", "node", "copies", "v", "blocks", F.posexplode("blocks").alias("table", "value"))
-    sizes = keyed.groupBy("label", "table", "value").agg(F.count("*").alias("size")).filter("size > 1")
-    keyed = keyed.join(sizes, ["label", "table", "value"])
-    chunks = F.ceil(F.col("size") / CHUNK).cast("int")
-    keyed = keyed.withColumn("chunks", chunks).withColumn("chunk", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int"))
+    coded = cut(classes.select("label", "node", "copies", "u").mapInPandas(code, f"label {kind}, node long, copies long, u array<double>, blocks array<long>"))
+    keyed = coded.select("label", "node", "copies", "u", "blocks", F.posexplode("blocks").alias("table", "value"))
+    sizes = cut(coded.select("label", F.posexplode("blocks").alias("table", "value")).groupBy("label", "table", "value").agg(F.count("*").alias("size")).filter("size > 1"))
+    chunks = F.ceil(F.col("size") / CHUNK)
+    entries = sizes.agg(F.sum(F.col("size") * chunks)).head()[0] or 0
+    keyed = lookup(keyed, sizes, ["label", "table", "value"], "size", (most["all"] or 0) * tables)
+    keyed = keyed.withColumn("chunks", chunks.cast("int")).withColumn("chunk", F.pmod(F.xxhash64("node"), F.col("chunks")).cast("int"))
     other = F.explode(F.expr("sequence(0, chunks - 1)"))
-    work = keyed.withColumn("other", other).select("label", "table", "value", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), "chunk", "node", "copies", "v", "blocks")
-    tasks = max(1, -(-coded.count() * TABLES // TASK_ENTRIES))
+    work = keyed.withColumn("other", other).select("label", "table", "value", F.least("chunk", "other").alias("lo"), F.greatest("chunk", "other").alias("hi"), "chunk", "node", "copies", "u", "blocks")
+    tasks = max(1, -(-entries * 8 * ((most["dim"] or 0) + tables) // TASK_BYTES))
     work = work.withColumn("task", F.pmod(F.xxhash64("label", "table", "value", "lo", "hi"), F.lit(tasks)))
 
     def judge(pdf: pd.DataFrame) -> pd.DataFrame:
         nodes, links, a, b = [], [], [], []
         for (_, table, _, lo, hi), part in pdf.groupby(["label", "table", "value", "lo", "hi"], sort=False):
-            for _, same in part.groupby(part["v"].map(len)):
+            for _, same in part.groupby(part["u"].map(len)):
                 left = same[same["chunk"] == lo]
                 if lo == hi:
                     if len(left) < 2:
@@ -190,8 +207,9 @@ def near_duplicates(rows: DataFrame, *, id_col="vec_id", vector_col="embedding",
     found = cut(work.groupBy("task").applyInPandas(judge, "node long, links long, other long"))
     counts = found.filter("other is null").groupBy("node").agg(F.sum("links").alias("links"))
     groups = components(found.filter("other is not null"), "node", "other")
-    known = classes.join(counts, "node", "left").join(groups, "node", "left").select("label", "v", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "node").alias("component_id"))
-    linked = all_rows.filter("good").join(known, ["label", "v"]).select("vec_id", "n_links", "component_id")
+    known = classes.drop("u").join(counts, "node", "left").join(groups, "node", "left")
+    known = known.select("label", "v", "copies", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"), F.coalesce("component", "node").alias("component_id"))
+    linked = lookup(all_rows.filter("good"), known, ["label", "v"], "copies", most["rows"] or 0).select("vec_id", "n_links", "component_id")
     alone = all_rows.filter("not good").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     out = linked.unionByName(alone)
     return out.withColumn("kept", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(False)))
