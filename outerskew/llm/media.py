@@ -17,11 +17,11 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import bytes_of
+from outerskew.llm.common import bytes_of, fresh_dir
 
 PIXELS = 64
 ROW_BYTES = 3 * PIXELS
-TILE = 32
+TILE = 16
 
 
 def payload(text) -> bytes:
@@ -95,28 +95,40 @@ def decode(data: bytes) -> np.ndarray:
     return decode_bmp(data) if data[:2] == b"BM" else decode_pnm(data)
 
 
-def area_resize(image: np.ndarray, h: int, w: int) -> np.ndarray:
-    """Mean of each target cell's exact area, from an integral image interpolated at the cells' corners."""
-    x = image.reshape(*image.shape[:2], -1).astype(np.float64)
-    total = np.zeros((x.shape[0] + 1, x.shape[1] + 1, x.shape[2]))
-    np.cumsum(np.cumsum(x, 0), 1, out=total[1:, 1:])
+#: Source rows that are summed at once.
+BAND = 4096
+
 
-    def at(axis, n):
-        p = np.arange(n + 1) * (x.shape[axis] / n)
-        lo = np.minimum(p.astype(np.int64), x.shape[axis] - 1)
-        f = (p - lo).reshape((-1, 1, 1) if axis == 0 else (1, -1, 1))
-        return np.take(total, lo, axis) * (1 - f) + np.take(total, lo + 1, axis) * f
+def _sums(x: np.ndarray, n: int) -> np.ndarray:
+    """Integral of x along its first axis, interpolated at the n + 1 edges of n equal cells, a band of rows at a time."""
+    size = x.shape[0]
+    p = np.arange(n + 1) * (size / n)
+    lo = np.minimum(p.astype(np.int64), size - 1)
+    f = (p - lo).reshape(-1, *[1] * (x.ndim - 1))
+    out, before = np.empty((n + 1, *x.shape[1:])), np.zeros(x.shape[1:])
+    for at in range(0, size, BAND):
+        part = x[at : at + BAND].astype(np.float64)
+        total = np.concatenate([before[None], before + np.cumsum(part, 0)])
+        own = np.flatnonzero((lo >= at) & (lo < at + len(part)))
+        out[own] = total[lo[own] - at] + f[own] * part[lo[own] - at]
+        before = total[-1]
+    return out
 
-    total = at(0, h)
-    total = at(1, w)
-    cells = total[1:, 1:] - total[:-1, 1:] - total[1:, :-1] + total[:-1, :-1]
-    return (cells / (image.shape[0] / h * image.shape[1] / w)).reshape(h, w, *image.shape[2:])
+
+def area_resize(image: np.ndarray, h: int, w: int) -> np.ndarray:
+    """Mean of each target cell's exact area, from an integral image interpolated at the cells' corners.
+
+    Only the integral at the h + 1 edges is kept, so memory is that of a band of rows however tall the image.
+    """
+    rows = np.diff(_sums(image, h), axis=0)
+    cells = np.diff(_sums(np.swapaxes(rows, 0, 1), w), axis=0)
+    return np.swapaxes(cells, 0, 1) / (image.shape[0] / h * image.shape[1] / w)
 
 
 def difference_hash(image: np.ndarray) -> str:
     """16 hexadecimal digits: whether each of 8 x 9 area-resized grey cells is darker than its right neighbour."""
-    grey = image if image.ndim == 2 else image.astype(np.float64) @ np.array([0.299, 0.587, 0.114])
-    small = np.round(area_resize(grey, 8, 9), 6)
+    small = area_resize(image, 8, 9)
+    small = np.round(small if image.ndim == 2 else small @ np.array([0.299, 0.587, 0.114]), 6)
     return np.packbits(small[:, 1:] > small[:, :-1]).tobytes().hex()
 
 
@@ -127,18 +139,21 @@ def tile(image: np.ndarray, side: int = TILE) -> bytes:
     return out.getvalue()
 
 
-def store_texts(docs: DataFrame, *, id_col="doc_id", text_col="text", form: str = "ppm") -> DataFrame:
-    """(doc_id, n_bytes, media): every whole text as a stored image (`ppm` or `bmp`).
+def store_texts(docs: DataFrame, *, id_col="doc_id", text_col="text", form: str = "both") -> DataFrame:
+    """(doc_id, n_bytes, media): every whole text as an image (`ppm`, `bmp`, or `both`: whichever its bytes' CRC says).
 
     Null and empty texts are one row of blanks.  Repeated rows and null ids are kept; an empty table gives no
     rows; other columns are not read.
     """
-    encode = {"ppm": encode_pnm, "bmp": encode_bmp}[form]
+    kinds = {"ppm": (encode_pnm,), "bmp": (encode_bmp,), "both": (encode_pnm, encode_bmp)}[form]
+
+    def stored(t) -> bytes:
+        raw = payload(t)
+        return kinds[zlib.crc32(raw) % len(kinds)](np.frombuffer(raw, np.uint8).reshape(-1, PIXELS, 3))
 
     def run(batches):
         for b in batches:
-            media = [encode(np.frombuffer(payload(t), np.uint8).reshape(-1, PIXELS, 3)) for t in b["t"]]
-            yield pd.DataFrame({"doc_id": b["doc_id"], "n_bytes": [len(bytes_of(t)) for t in b["t"]], "media": media})
+            yield pd.DataFrame({"doc_id": b["doc_id"], "n_bytes": [len(bytes_of(t)) for t in b["t"]], "media": list(map(stored, b["t"]))})
 
     return docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("t")).mapInPandas(run, "doc_id long, n_bytes long, media binary")
 
@@ -167,23 +182,43 @@ def tiles(media: DataFrame, *, keep=("doc_id",), media_col="media", side: int =
     return media.select(*keep, F.col(media_col).alias("_media")).mapInPandas(run, schema)
 
 
+def write_media(media: DataFrame, path: str) -> DataFrame:
+    """Write stored images as a Parquet table of binary columns under path and read it back."""
+    media.write.mode("overwrite").option("compression", "zstd").parquet(path)
+    return media.sparkSession.read.parquet(path)
+
+
 def write_tiles(media: DataFrame, path: str, **options) -> DataFrame:
     """Write tiles() as a Parquet table of NPY files under path and read it back."""
-    tiles(media, **options).write.mode("overwrite").parquet(path)
-    return media.sparkSession.read.parquet(path)
+    return write_media(tiles(media, **options), path)
 
 
-def digests(media: DataFrame) -> DataFrame:
-    """What the stored images of store_texts() hold when they are read back."""
+def payloads(media: DataFrame) -> DataFrame:
+    """media with what its images hold: (payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256), from the decoded samples."""
 
     def run(batches):
         for b in batches:
             rows = []
             for data in map(bytes, b["media"]):
-                image = decode(data)
-                got = np.ascontiguousarray(image).tobytes()
-                rows.append((len(got), hashlib.sha256(got).hexdigest(), zlib.crc32(got[-16:]), len(data), hashlib.sha256(data).hexdigest(), f"{difference_hash(image)}{hashlib.md5(tile(image)).hexdigest()[:16]}"))
-            out = pd.DataFrame(rows, columns=["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256", "feature"])
-            yield pd.concat([b[["doc_id", "n_bytes"]].reset_index(drop=True), out], axis=1)
+                got = np.ascontiguousarray(decode(data)).tobytes()
+                rows.append((len(got), hashlib.sha256(got).hexdigest(), zlib.crc32(got[-16:]), len(data), hashlib.sha256(data).hexdigest()))
+            out = pd.DataFrame(rows, columns=["payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256"])
+            yield pd.concat([b.reset_index(drop=True), out], axis=1)
+
+    return media.mapInPandas(run, "doc_id long, n_bytes long, media binary, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string")
+
 
-    return media.mapInPandas(run, "doc_id long, n_bytes long, payload_bytes long, payload_sha256 string, tail_crc32 long, media_bytes long, media_sha256 string, feature string")
+#: What op6 returns of a text's image besides its id.
+DIGESTS = ("n_bytes", "payload_bytes", "payload_sha256", "tail_crc32", "media_bytes", "media_sha256")
+
+
+def media_digests(docs: DataFrame, *, id_col="doc_id", text_col="text", form: str = "both", side: int = TILE) -> DataFrame:
+    """(doc_id, n_bytes, payload_bytes, payload_sha256, tail_crc32, media_bytes, media_sha256, feature) of every row.
+
+    Texts are stored as images in a table of the shared folder; that is read back and its NPY tiles are written as another, from
+    which the rows come: a feature is an image's difference hash and the start of its stored tile's MD5.  Odd rows as in store_texts().
+    """
+    spark = docs.sparkSession
+    stored = write_media(store_texts(docs, id_col=id_col, text_col=text_col, form=form), fresh_dir(spark, "media"))
+    made = write_tiles(payloads(stored), fresh_dir(spark, "tiles"), keep=("doc_id", *DIGESTS), side=side)
+    return made.select("doc_id", *DIGESTS, F.concat("dhash", F.substring(F.md5("npy"), 1, 16)).alias("feature"))

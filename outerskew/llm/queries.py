@@ -33,7 +33,7 @@ def op5_embedding_classes(spark, sf_dir):
 
 
 def op6_media_columns(spark, sf_dir):
-    return media.digests(media.store_texts(table(spark, sf_dir, "documents")))
+    return media.media_digests(table(spark, sf_dir, "documents"))
 
 
 def op7_source_mix(spark, sf_dir):
