@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import cut, n_words
+from outerskew.llm.common import cut, fits_broadcast, lookup, n_words
 
 WEIGHTS = (1, 2, 3)
 MAX_EPOCHS = 3
@@ -79,6 +79,14 @@ def mix_plan(narrow: DataFrame, weights=WEIGHTS, max_epochs: int = MAX_EPOCHS) -
     return cut(plan.join(cuts, at, "left"))
 
 
+def _with_plan(rows: DataFrame, plan: DataFrame, on: list[str]) -> DataFrame:
+    """rows with their source's plan, where they are: the plan has a row per source.  More sources than may be broadcast meet by lookup()."""
+    if fits_broadcast(plan):
+        return rows.join(F.broadcast(plan), on)
+    n = rows.groupBy(*on).agg(F.count("*").alias("_n"))
+    return lookup(rows, plan.join(n, on), on, "_n", rows.count()).drop("_n")
+
+
 def mix(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="source", weights=WEIGHTS, max_epochs=MAX_EPOCHS) -> DataFrame:
     """Words that the mix takes of each document: (doc_id, size, source_size, target, taken).
 
@@ -90,7 +98,7 @@ def mix(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="source
     narrow = cut(keyed(docs, id_col, source_col, n_words(F.col(text_col)), [F.col(id_col).alias("_id")]).toDF("doc_id", "src", "no_src", "key", "size"))
     plan = mix_plan(narrow.select("src", "no_src", "key", "size"), weights, max_epochs)
     part = F.when(F.col("key") < F.col("cut_key"), F.col("size")).when(F.col("key") == F.col("cut_key"), F.expr("cut_rest * size div tie_size")).otherwise(F.lit(0))
-    return narrow.join(plan, ["src", "no_src"]).select("doc_id", "size", "source_size", "target", (F.col("full") * F.col("size") + part).cast("long").alias("taken"))
+    return _with_plan(narrow, plan, ["src", "no_src"]).select("doc_id", "size", "source_size", "target", (F.col("full") * F.col("size") + part).cast("long").alias("taken"))
 
 
 def mixed_documents(docs: DataFrame, *, id_col="doc_id", text_col="text", source_col="source", weights=WEIGHTS, max_epochs=MAX_EPOCHS) -> DataFrame:
@@ -103,7 +111,7 @@ def mixed_documents(docs: DataFrame, *, id_col="doc_id", text_col="text", source
     names = docs.columns
     narrow = cut(keyed(docs, id_col, source_col, size, []).toDF("src", "no_src", "key", "size"))
     plan = mix_plan(narrow, weights, max_epochs).toDF("_src", "_no_src", *[f"_{c}" for c in ("source_size", "target", "full", "rest", "cut_key", "cut_rest", "tie_size")])
-    rows = keyed(docs, id_col, source_col, size, [F.struct(*[F.col(f"`{c}`") for c in names]).alias("_row")]).join(plan, ["_src", "_no_src"])
+    rows = _with_plan(keyed(docs, id_col, source_col, size, [F.struct(*[F.col(f"`{c}`") for c in names]).alias("_row")]), plan, ["_src", "_no_src"])
     once_more = F.when(F.col("_key") < F.col("_cut_key"), 1).when((F.col("_key") == F.col("_cut_key")) & (2 * F.col("_cut_rest") >= F.col("_tie_size")), 1).otherwise(0)
     copies = F.when(F.col("_size") > 0, F.col("_full") + once_more).otherwise(F.lit(0)).cast("int")
     rows = rows.withColumn("_copies", copies).filter("_copies > 0")
