@@ -14,10 +14,12 @@ import numpy as np
 import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame
+from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import bytes_of, cut
+from outerskew.llm.common import bytes_of, cut, lookup
 from outerskew.llm.components import components
+from outerskew.llm.shingles import MIN_JACCARD, shingles, signature, tuned, word_hashes
 
 BITS, RADIUS, WIDTH, SEED = 64, 2, 3, 42
 #: Entries that one shard should have on average, and that one block value's tree may have before it is divided.
@@ -169,19 +171,106 @@ def near_duplicates(docs: DataFrame, *, id_col="doc_id", text_col="text", width:
     an empty table gives no rows.
     """
     rows = cut(fingerprints(docs, id_col=id_col, text_col=text_col, width=width))
-    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("node")))
-    found = components(near_links(classes.filter("node is not null"), radius))
-    labels = classes.join(found, "node", "left").select("fp", F.coalesce("component", "node").alias("component_id"))
-    out = rows.join(labels, "fp")
+    classes = cut(rows.groupBy("fp").agg(F.min("doc_id").alias("node"), F.count("*").alias("n")))
+    found = components(near_links(classes.filter("node is not null").select("fp", "node"), radius))
+    labels = classes.join(found, "node", "left").select("fp", "n", F.coalesce("component", "node").alias("component_id"))
+    out = lookup(rows, labels, ["fp"], "n", rows.count())
     return out.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id", F.coalesce(F.col("doc_id") == F.col("component_id"), F.lit(False)).alias("kept"))
 
 
+#: MinHashes in a band, and the share of pairs at MIN_JACCARD that should collide in some band.
+ROWS, RECALL = 5, 0.99
+#: Documents of a band that are put in order in one group.
+NEIGHBOURS = 4096
+
+
+def _sketches(docs: DataFrame, id_col: str, text_col: str, rows: int, bands: int) -> DataFrame:
+    """(doc_id, t0, t1, fp, bands) of rows with an id: a 128-bit hash of the words, the SimHash and MinHash bands."""
+
+    def run(batches):
+        for b in batches:
+            raw = [bytes_of(t) for t in b["t"]]
+            same = [xxhash.xxh3_128_intdigest(b" ".join(x.lower().split())) for x in raw]
+            yield pd.DataFrame({
+                "doc_id": b["doc_id"], "t0": np.array([x >> 64 for x in same], np.uint64).view(np.int64), "t1": np.array([x & (1 << 64) - 1 for x in same], np.uint64).view(np.int64),
+                "fp": np.array([fingerprint(t) for t in b["t"]], np.uint64).view(np.int64), "bands": [signature(shingles(word_hashes(x)), rows, bands) for x in raw]})
+
+    at = docs.select(F.col(id_col).cast("long").alias("doc_id"), F.col(text_col).alias("t")).filter("doc_id is not null")
+    return at.mapInPandas(run, "doc_id long, t0 long, t1 long, fp long, bands array<long>")
+
+
+def _sets(docs: DataFrame, nodes: DataFrame, id_col: str, text_col: str) -> DataFrame:
+    """(node, set): the distinct five-word shingles of the texts of the ids in nodes(node)."""
+
+    def run(batches):
+        for b in batches:
+            yield pd.DataFrame({"node": b["node"], "set": [np.unique(shingles(word_hashes(bytes_of(t)))).view(np.int64) for t in b["t"]]})
+
+    texts = docs.select(F.col(id_col).cast("long").alias("node"), F.col(text_col).alias("t")).join(nodes, "node")
+    return texts.mapInPandas(run, "node long, set array<long>").distinct()
+
+
+def _verified(sets: DataFrame, pairs: DataFrame, min_jaccard: float) -> DataFrame:
+    """Those of pairs (a, b) whose sets have the similarity, exactly; a b of very many pairs meets them where they are."""
+    degree = pairs.groupBy("b").agg(F.count("*").alias("n"))
+    left = pairs.join(sets.select(F.col("node").alias("a"), F.col("set").alias("x")), "a")
+    right = sets.select(F.col("node").alias("b"), F.col("set").alias("y")).join(degree, "b")
+    both = lookup(left, right, ["b"], "n", pairs.count()).withColumn("common", F.size(F.array_intersect("x", "y")))
+    total = F.size("x") + F.size("y") - F.col("common")
+    return cut(both.filter((total == 0) | (F.col("common") >= min_jaccard * total)).select("a", "b").distinct())
+
+
+def _ordered(pairs: DataFrame) -> DataFrame:
+    return cut(pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct())
+
+
+def near_copies(docs: DataFrame, *, id_col="doc_id", text_col="text", radius: int = 6, rows: int = ROWS, recall: float = RECALL, min_jaccard: float = MIN_JACCARD) -> DataFrame:
+    """(doc_id, component_id) of every row with an id: classes of documents linked by a Jaccard similarity of min_jaccard on five-word shingles.
+
+    Candidates come from BK-trees of SimHashes within the radius, and, as copies at the least similarity differ in more
+    bits than any tree can search, from MinHash bands, tuned to catch `recall` of such pairs; every candidate is verified by its sets of
+    shingles.  A band leads to the smallest id that has it, then, where that has not joined the two, to a neighbour in an order of
+    the band's own.  Texts with the same words are one candidate; texts without words are copies of each other, null among them.
+    Rows that repeat an id are one document.
+    """
+    sketches = cut(_sketches(docs, id_col, text_col, rows, tuned(rows, recall, min_jaccard)))
+    classes = cut(sketches.groupBy("t0", "t1").agg(F.min(F.struct("doc_id", "fp", "bands")).alias("c"), F.count("*").alias("n")).select("t0", "t1", "n", "c.fp", "c.bands", F.col("c.doc_id").alias("node")))
+    n_classes = classes.count()
+    by_fp = classes.groupBy("fp").agg(F.min("node").alias("first"), F.count("*").alias("n"))
+    trees = near_links(by_fp.select("fp", F.col("first").alias("node")), radius)
+    banded = classes.select("node", F.posexplode("bands").alias("k", "band"))
+    heads = cut(banded.groupBy("k", "band").agg(F.min("node").alias("first"), F.count("*").alias("n")).filter("n > 1"))
+    met = cut(lookup(banded, heads, ["k", "band"], "n", n_classes * tuned(rows, recall, min_jaccard)))
+    same = lookup(classes.select("fp", "node"), by_fp, ["fp"], "n", n_classes)
+    pairs = _ordered(trees.unionByName(met.select(F.col("node").alias("a"), F.col("first").alias("b"))).unionByName(same.select(F.col("node").alias("a"), F.col("first").alias("b"))))
+    sets = cut(_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), id_col, text_col))
+    # an id with several texts is one document: its classes' nodes are linked through it
+    links = cut(_verified(sets, pairs, min_jaccard).unionByName(_shared_ids(sketches, classes)))
+    found = components(links)
+    joined = met.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
+    part = W.partitionBy("k", "band", F.pmod(F.xxhash64("node"), F.ceil(F.col("n") / NEIGHBOURS))).orderBy(F.xxhash64("node", "k"), "node")
+    beside = joined.withColumn("other", F.lag("node").over(part)).withColumn("of", F.lag("component").over(part)).filter("of <> component")
+    more = _ordered(beside.select(F.col("node").alias("a"), F.col("other").alias("b"))).join(pairs, ["a", "b"], "left_anti")
+    found = components(links.unionByName(_verified(sets, cut(more), min_jaccard)))
+    labels = classes.select("t0", "t1", "node", "n").join(found, "node", "left").select("t0", "t1", "n", F.coalesce("component", "node").alias("component_id"))
+    return lookup(sketches.select("doc_id", "t0", "t1"), labels, ["t0", "t1"], "n", sketches.count()).select("doc_id", "component_id")
+
+
+def _shared_ids(sketches: DataFrame, classes: DataFrame) -> DataFrame:
+    """Links between the nodes of classes that share an id; few rows, as ids are mostly unique."""
+    repeated = sketches.select("doc_id", "t0", "t1").distinct().groupBy("doc_id").agg(F.count("*").alias("texts"), F.collect_list(F.struct("t0", "t1")).alias("t")).filter("texts > 1")
+    at = repeated.select("doc_id", F.explode("t").alias("t")).select("doc_id", "t.t0", "t.t1").join(classes.select("t0", "t1", "node"), ["t0", "t1"])
+    return at.select(F.col("doc_id").alias("a"), F.col("node").alias("b")).filter("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+
+
 def distinct_documents(docs: DataFrame, *, id_col="doc_id", text_col="text", **options) -> DataFrame:
-    """docs with one document of each near-duplicate class, the one with the smallest id.
+    """docs with one document of each class of near_copies(), the one with the smallest id.
 
-    Of rows that repeat an id one stays; rows without an id stay, as nothing can name them.
+    Of rows that repeat an id one stays; rows without an id stay, as nothing can name them.  An empty table stays empty.
     """
-    found = cut(near_duplicates(docs, id_col=id_col, text_col=text_col, **options).filter("doc_id is not null").groupBy("doc_id").agg(F.max("kept").alias("kept"), F.count("*").alias("n")).filter("not kept or n > 1"))
+    found = near_copies(docs, id_col=id_col, text_col=text_col, **options)
+    found = cut(found.groupBy("doc_id").agg(F.min("component_id").alias("component_id"), F.count("*").alias("n")))
+    found = found.withColumn("kept", F.col("doc_id") == F.col("component_id")).filter("not kept or n > 1")
     named = F.col(id_col).cast("long") == F.col("_dup_id")
     once = docs.join(found.select(F.col("doc_id").alias("_dup_id")), named, "left_anti")
     again = docs.join(found.filter("kept").select(F.col("doc_id").alias("_dup_id")), named, "left_semi").dropDuplicates([id_col])
