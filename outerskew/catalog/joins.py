@@ -40,9 +40,9 @@ NATURAL = {
     "nation_supplier": ("nation", "supplier", JoinSpec(("n_nationkey",), ("s_nationkey",), ("n_nationkey", "n_name"), ("s_suppkey", "s_acctbal")), "s_suppkey"),
     "region_nation": ("region", "nation", JoinSpec(("r_regionkey",), ("n_regionkey",), ("r_regionkey", "r_name"), ("n_nationkey", "n_name")), "n_nationkey"),
     "documents_labels": ("documents", "labels", JoinSpec(("doc_id",), ("l_doc",), ("doc_id", "lang", "n_chars"), ("quality", "toxic")), "l_doc"),
+    "embeddings_events": ("embeddings", "events", JoinSpec(("vec_id",), ("user_id",), ("vec_id", "label"), ("event_id", "value")), "event_id"),
     "part_events_dup": ("part", "events", JoinSpec(("p_size",), ("user_id",), ("p_partkey", "p_size"), ("event_id", "event_type")), "event_id"),
 }
-FULL_SET = [k for k in NATURAL if k not in ("nation_supplier", "region_nation")]
 
 
 def _side(spark, sf_dir, name):
@@ -82,7 +82,7 @@ def counted(method: str, skew: str):
     return (lambda spark, sf_dir: count_of(q(spark, sf_dir))), f"select count(qty) as matches, count(*) - count(qty) as unmatched from ({w_sql(skew)})"
 
 
-SWEEP = (0, 1, 4, 16, 64, 256)
+SWEEP = (0, 1, 2, 4, 8, 16, 32, 64, 128, 256, 512)
 
 
 def sweep(method: str, skew: str):
@@ -148,6 +148,7 @@ def edges() -> dict:
         "null_safe": _edge("select nullif(rk, rk - rk % 4999) as rk, price from (" + r + ")", f"select nullif(sk, sk - sk % 1999) as sk, qty, ident from ({s})", replace(spec, null_safe=True), ident),
         "null_payload": _edge("select rk, nullif(price, case when rk % 5 = 0 then price else -1 end) as price from (" + r + ")", s, spec, ident),
         "dup_r_keys": _edge("select o_custkey as rk, o_totalprice as price from orders", s, spec, ident),
+        "dup_r_keys_ordered": _edge("select o_custkey as rk, o_orderpriority as price from orders", s, replace(spec, how="full_outer"), ident, delivery="ordered"),
         "dangling_s": _edge(r + " where o_orderkey % 5 <> 0", s, replace(spec, how="right_outer"), ident),
         "empty_heavy": _edge(r, s, spec, ident, t=10**6),
         "all_heavy": _edge(r, s, spec, ident, t=0),
@@ -164,7 +165,7 @@ def edges() -> dict:
 def entries() -> dict:
     out: dict = {}
     for pair in NATURAL:
-        for m in METHODS if pair in FULL_SET else ("redistribute", "split_counted"):
+        for m in METHODS:
             out[f"nat_{pair}_{m}"] = natural(pair, m)
     for w, skew in (("w1", "0"), ("w2", "100"), ("w3", "125")):
         for m in METHODS:
@@ -175,11 +176,13 @@ def entries() -> dict:
         for m in ("split_counted", "split_duplicate_rowid"):
             out[f"sweep_t_{m}_{skew}"] = sweep(m, skew)
     for short in ("left", "right", "full", "inner", "semi", "anti"):
-        for m in ("split_counted", "counted_query", "redistribute"):
+        for m in METHODS:
             out[f"kind_{short}_{m}"] = kind(short, m)
     w2 = w_sql("100")
     for d in ("addressed", "ordered", "broadcast"):
         out[f"delivery_{d}"] = (zipf("split_counted", "100", delivery=d), w2)
+        for m in ("counted_query", "key_semijoin"):
+            out[f"delivery_{d}_{m}"] = (zipf(m, "100", delivery=d), w2)
     for c in ("explicit", "fused"):
         out[f"counter_{c}"] = (zipf("split_counted", "100", counter=c), w2)
     for scope in ("local", "global"):

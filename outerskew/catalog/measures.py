@@ -26,15 +26,15 @@ def placed(spark, sf_dir, skew: str, n: int = N):
     return normal_r(orders_r(spark, sf_dir), spec, w_placement(n)), s
 
 
-def moved(spark, sf_dir, method: str, skew: str, n: int = N, t: int = 4, scope: str = "local"):
+def moved(spark, sf_dir, method: str, skew: str, n: int = N, t: int = 4, scope: str = "local", delivery: str = "addressed"):
     r, s = placed(spark, sf_dir, skew, n)
-    return ledger(method, r, s, ["k0"], n, t=t, scope=scope)
+    return ledger(method, r, s, ["k0"], n, t=t, scope=scope, delivery=delivery)
 
 
-def moved_sql(method: str, skew: str, n: int = N, t: int = 4, scope: str = "local") -> str:
+def moved_sql(method: str, skew: str, n: int = N, t: int = 4, scope: str = "local", delivery: str = "addressed") -> str:
     """(step, kind, node, half_units) from counts of (node, key), for the keys of orders."""
     node = node_sql("ident", n)
-    hot = "c > {0}".format(t) if scope == "local" else f"key in (select key from p where c > {t})"
+    hot = "c > {0}".format(t) if scope == "local" else f"key in (select key from p0 group by key having sum(c) > {t})"
     parts = {
         "redistribute": "select 'distribute' as step, 'tuple' as kind, home as node, 2 as half from r union all select 'push_light', 'tuple', home, 2 * c from p",
         "duplicate": "select 'copy' as step, 'tuple' as kind, i as node, 2 * (select count(*) from r) as half from nodes union all select 'stage2_r', 'tuple', home, 2 from r union all select 'stage2_t', 'tuple', home, 2 * c from j",
@@ -43,12 +43,14 @@ def moved_sql(method: str, skew: str, n: int = N, t: int = 4, scope: str = "loca
         "counted_query": "select 'distribute' as step, 'tuple' as kind, home as node, 2 as half from r union all select 'push_keys', 'key', home, 1 from p union all select 'return', 'payload', node, 1 from p",
         "split_counted": "select 'distribute' as step, 'tuple' as kind, home as node, 2 as half from r union all select 'push_light', 'tuple', home, 2 * c from p where not hot union all select 'push_keys', 'key', home, 1 from p where hot union all select 'return', 'payload', node, 1 from p where hot",
     }
+    if delivery == "broadcast":  # each asked key's reply goes to every node
+        parts["split_counted"] = parts["split_counted"].replace("select 'return', 'payload', node, 1 from p where hot", "select 'return', 'payload', i, (select count(distinct key) from p where hot) from nodes")
     split = "select 'distribute' as step, 'tuple' as kind, home as node, 2 as half from r where key not in (select key from hk) union all select 'copy', 'tuple', i, 2 * (select count(*) from hk semi join r using (key)) from nodes union all select 'push_light', 'tuple', home, 2 * c from p where not hot"
     parts["split_duplicate"] = split + " union all select 'stage2_r', 'tuple', home, 2 from r where key in (select key from hk) union all select 'stage2_t', 'tuple', home, 2 * c from j where hot"
     parts["split_duplicate_rowid"] = split + f" union all select 'report', 'key', home, {n} - (select count(*) from p where p.key = r.key and hot) - (select count(*) from (select distinct key from p where p.key = r.key and not hot) x where not exists (select 1 from p q where q.key = x.key and q.hot and q.node = r.home)) from r where key in (select key from hk)"
     return f"""
 with p0 as (select key, {node} as node, cast(key % {n} as int) as home, count(*) as c from {zipf_sql(skew)} group by all),
-p as (select *, {hot.replace(' from p where', ' from p0 where')} as hot from p0),
+p as (select *, {hot} as hot from p0),
 r as (select o_orderkey as key, cast(o_orderkey % {n} as int) as home from orders),
 j as (select p.* from p join r using (key)),
 hk as (select distinct key from p where hot),
@@ -121,10 +123,13 @@ def entries() -> dict:
             out[f"movement_{m}_{skew}"] = _movement(m, skew)
         out[f"balance_{skew}"] = _tabled(skew, list(METHODS))
     for skew in ("100", "125"):
-        out[f"heavy_global_{skew}"] = (lambda spark, d, skew=skew: plain(heavy_keys_global(placed(spark, d, skew)[1], ["k0"], 16)), f"with p as (select * from {pairs(skew)}) select node, key, n from p where key in (select key from p where n > 16)")
+        out[f"heavy_global_{skew}"] = (lambda spark, d, skew=skew: plain(heavy_keys_global(placed(spark, d, skew)[1], ["k0"], 16)), f"with p as (select * from {pairs(skew)}) select node, key, n from p where key in (select key from p group by key having sum(n) > 16)")
         for scope in ("local", "global"):
             out[f"movement_sweep_{skew}" + ("" if scope == "local" else "_global")] = _sweep(skew, scope)
         out[f"movement_by_n_{skew}"] = _by_n(skew)
+    for d in ("addressed", "ordered", "broadcast"):
+        sql = moved_sql("split_counted", "100", delivery=d)
+        out[f"movement_delivery_{d}"] = (lambda spark, sf, d=d: moved(spark, sf, "split_counted", "100", delivery=d), f"select 'split_counted' as algo, step, kind, node, half_units from ({sql})")
     out["heavy_sampled"] = (lambda spark, d: plain(heavy_keys_sampled(placed(spark, d, "100")[1], ["k0"], 8, "s.ident")), f"select node, key, cast(floor(n * 10 / 3) as bigint) as n from (select {node_sql('ident', N)} as node, key, count(*) as n from {zipf_sql('100')} where ident % 10 < 3 group by all) where floor(n * 10 / 3) > 8")
     out["heavy_summary"] = (lambda spark, d: plain(heavy_keys_summary(placed(spark, d, "125")[1], "k0", 16)), f"select node, key, n from {pairs('125')} where n > 16")
     out["movement_table"] = (_table, " union all ".join("select *, '{0}' as skew from ({1})".format(s, _summary_sql(" union all ".join(f"select '{m}' as algo, node, half_units from ({moved_sql(m, s)})" for m in TABLED), N)) for s in SKEWS))

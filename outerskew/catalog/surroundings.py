@@ -26,7 +26,7 @@ SQL_TEXTS = {  # one text for both engines
     "join_cross": "select r_name, n_name from region cross join nation",
     "join_multi_key": "select l_orderkey, l_partkey, p_name from lineitem join part on l_partkey = p_partkey and l_linenumber = p_size",
     "join_string_key": "select event_type, c_name from (select event_type, min(user_id) as u from events group by event_type) join customer on c_mktsegment = upper(event_type) or c_custkey = u",
-    "join_null_safe": "select a.k as ak, b.k as bk from (select nullif(o_orderkey, 3) as k from orders where o_orderkey < 9) a join (select nullif(c_custkey, 5) as k from customer where c_custkey < 9) b on a.k is not distinct from b.k",
+    "join_null_safe": "select a.k as ak, b.k as bk from (select nullif(o_orderkey, 3) as k from orders) a join (select nullif(c_custkey, 5) as k from customer) b on a.k is not distinct from b.k",
     "agg_distinct": "select event_type, count(distinct user_id) as users, count(*) as n from events group by event_type",
     "agg_percentile": "select l_returnflag, round(percentile_cont(0.5) within group (order by l_quantity), 6) as p50, round(percentile_cont(0.9) within group (order by l_quantity), 6) as p90 from lineitem group by l_returnflag",
     "agg_rollup": "select l_returnflag, l_linestatus, count(*) as n from lineitem group by rollup (l_returnflag, l_linestatus)",
@@ -87,21 +87,21 @@ def entries() -> dict:
     out = {k: (_sql(v), _typed(k)) for k, v in SQL_TEXTS.items()}
     z, od, li = zipf_sql("100"), (lambda s, d: load(s, d, "orders")), (lambda s, d: load(s, d, "lineitem"))
     pair = "select o_orderkey, l_linenumber, l_quantity from orders join lineitem on o_orderkey = l_orderkey"
-    for name, hint in (("broadcast", "broadcast"), ("sort_merge", "merge"), ("shuffle_hash", "shuffle_hash"), ("nested_loop", "shuffle_replicate_nl")):
-        def joined(s, d, hint=hint):
-            return li(s, d).join((od(s, d).filter("o_orderkey < 400") if hint == "shuffle_replicate_nl" else od(s, d)).hint(hint), F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "l_linenumber", "l_quantity")
-
-        out[f"join_{name}"] = (joined, pair + (" where o_orderkey < 400" if name == "nested_loop" else ""))
+    for name, hint in (("broadcast", "broadcast"), ("sort_merge", "merge"), ("shuffle_hash", "shuffle_hash")):
+        out[f"join_{name}"] = ((lambda s, d, hint=hint: li(s, d).join(od(s, d).hint(hint), F.col("o_orderkey") == F.col("l_orderkey")).select("o_orderkey", "l_linenumber", "l_quantity")), pair)
+    out["join_nested_loop"] = (  # compares all pairs of rows, so a table of fixed size on one side
+        lambda s, d: load(s, d, "supplier").join(load(s, d, "nation").hint("shuffle_replicate_nl"), (F.col("s_nationkey") < F.col("n_nationkey")) & (F.col("s_acctbal") > 9000)).select("s_suppkey", "n_name"),
+        "select s_suppkey, n_name from supplier join nation on s_nationkey < n_nationkey and s_acctbal > 9000")
     out["distinct_keys_per_node"] = (lambda s, d: placed(s, d, "100")[1].select("node", F.col("k0").alias("key")).distinct(), f"select distinct {node_sql('ident', N)} as node, key from {z}")
     out["join_range"] = (
-        lambda s, d: range_join(load(s, d, "events").select("event_id", "value"), load(s, d, "part").filter("p_partkey < 40").select("p_partkey", (F.col("p_retailprice") / 10).alias("lo"), (F.col("p_retailprice") / 10 + 5).alias("hi")), "value", "lo", "hi", 25.0).select("event_id", "p_partkey"),
-        "select event_id, p_partkey from events join part on p_partkey < 40 and value >= p_retailprice / 10 and value < p_retailprice / 10 + 5")
+        lambda s, d: range_join(load(s, d, "events").select("event_id", "value"), load(s, d, "part").select("p_partkey", (F.col("p_retailprice") / 10).alias("lo"), (F.col("p_retailprice") / 10 + 0.02).alias("hi")), "value", "lo", "hi", 0.1).select("event_id", "p_partkey"),
+        "select event_id, p_partkey from events join part on value >= p_retailprice / 10 and value < p_retailprice / 10 + 0.02")
     out["join_asof"] = (
         lambda s, d: asof_join(load(s, d, "events").select("event_id", F.col("user_id").alias("k"), "ts"), od(s, d).select(F.col("o_custkey").alias("k"), F.col("o_orderdate").alias("ts"), "o_orderkey"), "k", "ts", "o_orderkey").select("event_id", "last_o_orderkey"),
         "select event_id, (select max(o_orderkey) from orders where o_custkey = user_id and o_orderdate = (select max(o_orderdate) from orders where o_custkey = user_id and o_orderdate <= ts)) as last_o_orderkey from events")
     out["join_interval"] = (
-        lambda s, d: interval_join(load(s, d, "events").filter("event_id < 2000").select("event_id", "ts"), load(s, d, "events").filter("event_id >= 1000 and event_id < 3000").select(F.col("event_id").alias("other"), F.col("ts").alias("ots")), "ts", "ots", 120).select("event_id", "other"),
-        "select a.event_id, b.event_id as other from events a join events b on a.event_id < 2000 and b.event_id >= 1000 and b.event_id < 3000 and abs(epoch_us(a.ts) - epoch_us(b.ts)) <= 120000000")
+        lambda s, d: interval_join(load(s, d, "events").select("event_id", "ts"), load(s, d, "events").select(F.col("event_id").alias("other"), F.col("ts").alias("ots")), "ts", "ots", 30).select("event_id", "other"),
+        "select a.event_id, b.event_id as other from events a join events b on b.ts >= a.ts - interval 30 seconds and b.ts <= a.ts + interval 30 seconds")
     out["join_salted"] = (lambda s, d: salted_left_join(orders_r(s, d), zipf_lines(s, d, "100"), "o_orderkey", "key", F.col("ident")).select("o_orderkey", "o_totalprice", "qty", "line"), f"select o_orderkey, o_totalprice, qty, line from orders left join {z} on o_orderkey = key")
     sums = "select o_orderkey, coalesce(n, 0) as n, total from orders left join (select key, count(*) as n, sum(qty) as total from {0} group by key) on o_orderkey = key".format(z)
     out["pushdown_preagg"] = (lambda s, d: preaggregated(orders_r(s, d), zipf_lines(s, d, "100"), "o_orderkey", "key", "qty").select("o_orderkey", "n", "total"), sums)
@@ -121,8 +121,8 @@ def entries() -> dict:
     out["fn_mod_home"] = (lambda s, d: od(s, d).select("o_orderkey", F.pmod("o_orderkey", F.lit(N)).cast("int").alias("home")), f"select o_orderkey, cast(o_orderkey % {N} as int) as home from orders")
     out["fn_hash"] = (lambda s, d: od(s, d).select("o_orderkey", F.xxhash64("o_orderkey").alias("h"), F.hash("o_orderkey").alias("g")), None)
     out["fn_array_align"] = (
-        lambda s, d: li(s, d).filter("l_orderkey < 200").groupBy("l_orderkey").agg(F.sort_array(F.collect_set("l_partkey")).alias("ks")).select("l_orderkey", F.posexplode("ks").alias("pos", "l_partkey"), F.size("ks").alias("n")),
-        "select l_orderkey, cast(row_number() over (partition by l_orderkey order by l_partkey) - 1 as int) as pos, l_partkey, cast(count(*) over (partition by l_orderkey) as int) as n from (select distinct l_orderkey, l_partkey from lineitem where l_orderkey < 200)")
+        lambda s, d: li(s, d).groupBy("l_orderkey").agg(F.sort_array(F.collect_set("l_partkey")).alias("ks")).select("l_orderkey", F.posexplode("ks").alias("pos", "l_partkey"), F.size("ks").alias("n")),
+        "select l_orderkey, cast(row_number() over (partition by l_orderkey order by l_partkey) - 1 as int) as pos, l_partkey, cast(count(*) over (partition by l_orderkey) as int) as n from (select distinct l_orderkey, l_partkey from lineitem)")
     out["fn_map_lookup"] = (
         lambda s, d: load(s, d, "nation").crossJoin(F.broadcast(load(s, d, "region").agg(F.map_from_entries(F.collect_list(F.struct("r_regionkey", "r_name"))).alias("m")))).select("n_name", F.element_at("m", F.col("n_regionkey")).alias("r_name")),
         "select n_name, r_name from nation left join region on n_regionkey = r_regionkey")

@@ -16,10 +16,10 @@ def _of(step: str, kind: str, frame: DataFrame, node, half):
     return frame.select(F.lit(step).alias("step"), F.lit(kind).alias("kind"), node.cast("int").alias("node"), half.cast("long").alias("half"))
 
 
-def ledger(algo: str, r: DataFrame, s: DataFrame, keys: list[str], n: int, *, t: int = 4, scope: str = "local", include_local: bool = True) -> DataFrame:
+def ledger(algo: str, r: DataFrame, s: DataFrame, keys: list[str], n: int, *, t: int = 4, scope: str = "local", include_local: bool = True, delivery: str = "addressed") -> DataFrame:
     """(algo, step, kind, node, half_units) of a method on normal forms r(key, home) and s(key, node, home).
 
-    R keys may repeat.  include_local=False drops what a home receives from itself where that is known: rows and keys of S.
+    R keys may repeat.  delivery: addressed and ordered replies go to the nodes that ask, broadcast ones to all.  include_local=False drops what a home receives from itself where that is known: rows and keys of S.
     """
     (k,) = keys
     rows_r = r.groupBy(k, "home").agg(F.count("*").alias("m"))
@@ -32,10 +32,18 @@ def ledger(algo: str, r: DataFrame, s: DataFrame, keys: list[str], n: int, *, t:
     nodes = r.sparkSession.range(n).select(F.col("id").cast("int").alias("node"))
     both = pairs.join(rows_r.select(k, "m"), k, "left")
     parts = []
+
+    def back(asks: DataFrame, kind: str, half) -> DataFrame:
+        """The replies to asks: half-units for each (node, key) that asks, or for each asked key at every node."""
+        if delivery != "broadcast":
+            return _of("return", kind, asks, node, half * far)
+        each = asks.groupBy(k).agg(F.max(half).alias("_half")).agg(F.coalesce(F.sum("_half"), F.lit(0)).alias("_half"))
+        return _of("return", kind, nodes.crossJoin(F.broadcast(each)), node, F.col("_half"))
+
     if algo in ("split_duplicate", "split_duplicate_rowid", "split_counted"):
         over = F.col("c") > t
         if scope == "global":
-            hot = pairs.filter(over).select(k).distinct().withColumn("hot", F.lit(True))
+            hot = pairs.groupBy(k).agg(F.sum("c").alias("_all")).filter(F.col("_all") > t).select(k, F.lit(True).alias("hot"))
             both = both.join(hot, k, "left").withColumn("heavy", F.coalesce("hot", F.lit(False)))
         else:
             both = both.withColumn("heavy", over)
@@ -44,7 +52,7 @@ def ledger(algo: str, r: DataFrame, s: DataFrame, keys: list[str], n: int, *, t:
         copied = rows_r.join(hot_keys, k)
         parts.append(_of("push_light", "tuple", light, home, 2 * c * far))
         if algo == "split_counted":
-            parts += [_of("distribute", "tuple", rows_r, home, 2 * F.col("m")), _of("push_keys", "key", heavy, home, far), _of("return", "payload", heavy, node, F.greatest(m, F.lit(1)) * far)]
+            parts += [_of("distribute", "tuple", rows_r, home, 2 * F.col("m")), _of("push_keys", "key", heavy, home, far), back(heavy, "payload", F.greatest(m, F.lit(1)))]
         else:
             total = copied.agg(F.coalesce(F.sum("m"), F.lit(0)).alias("m"))
             parts += [_of("distribute", "tuple", rows_r.join(hot_keys, k, "left_anti"), home, 2 * F.col("m")), _of("copy", "tuple", nodes.crossJoin(F.broadcast(total)), node, 2 * F.col("m"))]
@@ -70,9 +78,9 @@ def ledger(algo: str, r: DataFrame, s: DataFrame, keys: list[str], n: int, *, t:
     else:
         parts += [_of("distribute", "tuple", rows_r, home, 2 * F.col("m")), _of("push_keys", "key", pairs, home, far)]
         if algo == "key_semijoin":
-            parts.append(_of("return", "tuple", both, node, 2 * m * far))
+            parts.append(back(both, "tuple", 2 * m))
         else:
-            parts.append(_of("return", "payload", both, node, F.greatest(m, F.lit(1)) * far))
+            parts.append(back(both, "payload", F.greatest(m, F.lit(1))))
     out = parts[0]
     for p in parts[1:]:
         out = out.unionByName(p)
@@ -112,23 +120,37 @@ def predict(algo: str, r_rows: int, s_rows: int, n: int, skew: float, t: int = 4
             total += term
         return max(0.0, 1 - total)
 
-    pairs = sum(k * n * (1 - math.exp(-per(w))) for w, k in keys)
-    top = s_rows * keys[0][0]
-    if algo == "redistribute":
-        return (r_rows + s_rows - top) / n + top, (r_rows + s_rows) / n
-    if algo == "key_semijoin":
-        avg = (r_rows + 1.5 * pairs) / n
-        return avg, avg
-    if algo == "counted_query":
-        avg = (r_rows + pairs) / n
-        return avg, avg
-    if algo == "split_counted":
-        asks = sum(k * n * tail(per(w), t) for w, k in keys)
-        # rows on nodes where the count is t or less: lam * P(count <= t - 1)
-        light = sum(k * n * per(w) * (1 - tail(per(w), t - 1)) if t > 0 else 0.0 for w, k in keys)
-        avg = (r_rows + light + asks) / n
-        return avg, avg
-    raise ValueError(f"no closed form for {algo}")
+    def at_most(lam: float, above: int) -> float:
+        """Expected rows of a key on a node where it has `above` or fewer."""
+        return lam * (1 - tail(lam, above - 1)) if above > 0 else 0.0
+
+    splits = algo in ("split_duplicate", "split_duplicate_rowid", "split_counted")
+    asked = (lambda lam: tail(lam, t)) if splits else (lambda lam: 1 - math.exp(-lam))
+    hot = (lambda lam: 1 - (1 - tail(lam, t)) ** n) if splits else (lambda lam: 1.0)
+    asks = sum(k * n * asked(per(w)) for w, k in keys)
+    light = sum(k * n * at_most(per(w), t) for w, k in keys) if splits else float(s_rows)
+    copied = sum(k * hot(per(w)) for w, k in keys)
+    # what the home of one key receives on its account, and what all receive alike
+    load = {
+        "redistribute": lambda w: 1 + s_rows * w,
+        "duplicate": lambda w: 1 + s_rows * w,
+        "duplicate_rowid": lambda w: 0.5 * n * math.exp(-per(w)),
+        "split_duplicate": lambda w: 1 + s_rows * w,
+        "split_duplicate_rowid": lambda w: 1 - hot(per(w)) + n * at_most(per(w), t) + 0.5 * n * hot(per(w)) * (1 - asked(per(w))),
+        "key_semijoin": lambda w: 1 + 0.5 * n * asked(per(w)),
+        "counted_query": lambda w: 1 + 0.5 * n * asked(per(w)),
+        "split_counted": lambda w: 1 + n * at_most(per(w), t) + 0.5 * n * asked(per(w)),
+    }
+    alike = {"redistribute": 0.0, "duplicate": float(r_rows), "duplicate_rowid": float(r_rows), "split_duplicate": copied, "split_duplicate_rowid": copied, "key_semijoin": asks / n, "counted_query": 0.5 * asks / n, "split_counted": 0.5 * asks / n}
+    if algo not in load:
+        raise ValueError(f"unknown method: {algo}")
+    at_home = [(load[algo](w), k) for w, k in keys]
+    mean = sum(x * k for x, k in at_home) / n
+    # the homes of the heaviest keys, and chance among the rest: sqrt(2 ln n) deviations for the worst of n homes
+    top = max(x for x, _ in at_home)
+    spread = math.sqrt(2 * math.log(n) * sum(k * min(x, mean) ** 2 for x, k in at_home) / n) if n > 1 else 0.0
+    most = max(mean + (top * (1 - 1 / n) if top > mean else 0.0), mean + min(spread, mean) if top <= mean else 0.0)
+    return most + alike[algo], mean + alike[algo]
 
 
 def relative_gain(a: float, b: float) -> float:

@@ -74,11 +74,6 @@ def unmatched_count(run: JoinRun, right: str) -> int:
     return run.rows.filter(F.col(right).isNull()).count()
 
 
-def phase_times(run: JoinRun) -> dict[str, float]:
-    """Seconds to make each phase's rows by itself."""
-    return {k: measure(df) for k, df in run.phases.items()}
-
-
 def run_times(methods, r, s, spec: JoinSpec, placement: Placement, repeats: int = 3, **options) -> dict[str, float]:
     """Least seconds of each method's rows; the heavy set is found before the clock starts."""
     out = {}

@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from outerskew.sources.tables import checked_broadcast
+from outerskew.sources.tables import checked_broadcast, stage
 
 
 def histogram(s: DataFrame, keys: list[str]) -> DataFrame:
@@ -20,9 +20,9 @@ def heavy_keys_exact(s: DataFrame, keys: list[str], t: int) -> DataFrame:
 
 
 def heavy_keys_global(s: DataFrame, keys: list[str], t: int) -> DataFrame:
-    """(node, keys, n) on all nodes of keys that have more than t rows on some node."""
+    """(node, keys, n) on all nodes of keys that have more than t rows over all nodes."""
     h = histogram(s, keys)
-    return h.join(h.filter(F.col("n") > t).select(*keys).distinct(), keys)
+    return h.join(h.groupBy(*keys).agg(F.sum("n").alias("_all")).filter(F.col("_all") > t).select(*keys), keys)
 
 
 def heavy_keys_sampled(s: DataFrame, keys: list[str], t: int, seed_sql: str, modulus: int = 10, keep: int = 3) -> DataFrame:
@@ -63,9 +63,9 @@ def heavy_keys_summary(s: DataFrame, key: str, t: int, capacity: int = 4096) ->
     return heavy_keys_exact(sure.unionByName(present.join(unsure, "node", "left_semi")), [key], t)
 
 
-def split_heavy(s: DataFrame, heavy: DataFrame, keys: list[str]) -> DataFrame:
+def split_heavy(s: DataFrame, heavy: DataFrame, keys: list[str], notes: list[str] | None = None) -> DataFrame:
     """s with a boolean column heavy: whether its (node, key) is in the heavy set."""
-    flag = checked_broadcast(heavy.select("node", *keys, F.lit(True).alias("heavy")))
+    flag = checked_broadcast(heavy.select("node", *keys, F.lit(True).alias("heavy")), notes, "the heavy set")
     return s.join(flag, ["node", *keys], "left").withColumn("heavy", F.coalesce("heavy", F.lit(False)))
 
 
@@ -80,9 +80,20 @@ def skew_profile(s: DataFrame, key: str, top: int = 10) -> DataFrame:
 
 
 def top_share(s: DataFrame, key: str) -> DataFrame:
-    """(key, n, nth, share): keys by falling frequency with their cumulative share of rows."""
-    counts = s.groupBy(key).agg(F.count("*").alias("n"))
-    order = W.orderBy(F.desc("n"), key)
+    """(key, n, nth, share): keys by falling frequency with their cumulative share of rows.
+
+    The running totals are those of frequencies (a row for each number of rows that some key has), then of the keys of one
+    frequency, which are numbered in ranges; no task has all keys, however many there are.
+    """
+    counts = stage(s.groupBy(key).agg(F.count("*").alias("n")))
+    falling = W.orderBy(F.desc("n")).rowsBetween(W.unboundedPreceding, -1)  # a row per frequency
+    classes = counts.groupBy("n").agg(F.count("*").alias("keys"))
+    before = classes.select("n", F.coalesce(F.sum("keys").over(falling), F.lit(0)).alias("nth0"), F.coalesce(F.sum(F.col("n") * F.col("keys")).over(falling), F.lit(0)).alias("cum0"))
+    ordered = stage(counts.repartitionByRange("n", key).sortWithinPartitions("n", key).withColumn("_part", F.spark_partition_id()))
+    sizes = ordered.groupBy("n", "_part").agg(F.count("*").alias("_c"))  # few for each range
+    ahead = sizes.select("n", "_part", F.coalesce(F.sum("_c").over(W.partitionBy("n").orderBy("_part").rowsBetween(W.unboundedPreceding, -1)), F.lit(0)).alias("_ahead"))
+    inner = F.row_number().over(W.partitionBy("_part", "n").orderBy(key)) + F.col("_ahead")
+    ranked = ordered.join(F.broadcast(ahead), ["n", "_part"]).withColumn("_i", inner).join(before, "n")
     total = counts.agg(F.sum("n").alias("total"))
-    ranked = counts.withColumn("nth", F.row_number().over(order)).withColumn("cum", F.sum("n").over(order.rowsBetween(W.unboundedPreceding, 0)))
-    return ranked.crossJoin(F.broadcast(total)).select(key, "n", "nth", F.round(F.col("cum") / F.col("total"), 6).alias("share"))
+    share = (F.col("cum0") + F.col("n") * F.col("_i")) / F.col("total")
+    return ranked.crossJoin(F.broadcast(total)).select(key, "n", (F.col("nth0") + F.col("_i")).cast("int").alias("nth"), F.round(share, 6).alias("share"))

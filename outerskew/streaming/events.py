@@ -15,6 +15,15 @@ def event_stream(spark: SparkSession, sf_dir: str, files_per_trigger: int = 1) -
     return rows.withColumn("ts", F.col("ts").cast("timestamp"))
 
 
+def late_stream(spark: SparkSession, sf_dir: str, *order: str) -> DataFrame:
+    """events as a file for each condition, one a trigger in this order, so that later files' rows come behind the others'."""
+    at = fresh_dir(spark, "late-events")
+    rows = load(spark, sf_dir, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    for k, own in enumerate(order):
+        rows.filter(own).coalesce(1).write.parquet(f"{at}/{k}")
+    return spark.readStream.schema(rows.schema).option("recursiveFileLookup", True).option("maxFilesPerTrigger", 1).parquet(at)
+
+
 def to_end(stream: DataFrame, mode: str = "append") -> DataFrame:
     """All output of a stream over the files that are there now, from a Parquet sink in the shared folder."""
     spark = stream.sparkSession

@@ -10,7 +10,7 @@ import pytest
 from outerskew import catalog
 
 SF = "/root/testdata/sf0.01"
-SAMPLE = ("w3_split_counted", "kind_full_counted_query", "edge_residual_both", "edge_null_safe", "probe_counters_split_counted_100", "movement_split_duplicate_rowid_100", "join_asof", "stream_window_session", "triples_split_counted", "nat_part_events_dup_split_duplicate_rowid")
+SAMPLE = ("w3_split_counted", "kind_full_counted_query", "edge_residual_both", "edge_null_safe", "probe_counters_split_counted_100", "movement_split_duplicate_rowid_100", "join_asof", "stream_window_session", "stream_late", "stream_stream_outer", "edge_dup_r_keys_ordered", "movement_delivery_broadcast", "triples_split_counted", "nat_part_events_dup_split_duplicate_rowid")
 
 
 @pytest.fixture(scope="module")
@@ -24,7 +24,7 @@ def db():
 def test_registry_is_whole():
     q, sql = catalog.queries(), catalog.oracle_sql()
     assert set(sql) <= set(q) and len(q) > 290
-    assert set(q) - set(sql) <= {"agg_approx_distinct", "agg_hll_sketch", "fn_hash", "stream_late"}
+    assert set(q) - set(sql) <= {"agg_approx_distinct", "agg_hll_sketch", "fn_hash"}
 
 
 def test_names_are_listed_without_a_session():

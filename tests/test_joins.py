@@ -132,6 +132,86 @@ def test_heavy_rows_do_not_move_and_no_python_runs(spark):
     assert plan.count("BroadcastHashJoin") >= 3
 
 
+def exchanged(df) -> list[list[str]]:
+    """Names of the columns that go through each exchange of a plan."""
+    text = df._jdf.queryExecution().explainString(df.sparkSession._jvm.org.apache.spark.sql.execution.ExplainMode.fromString("formatted"))
+    parts = [p for p in text.split("\n\n") if "Exchange" in p.split("\n")[0]]
+    return [[c.split("#")[0].strip(" []") for c in line.split(":", 1)[1].split(",")] for p in parts for line in p.split("\n") if line.startswith("Input")]
+
+
+@pytest.mark.parametrize("name", ["key_semijoin", "counted_query"])
+def test_rows_of_s_never_move(spark, name):
+    """Only keys of S and rows of R are exchanged or broadcast, at scan size and without automatic broadcasts."""
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        run = METHODS[name](orders_r(spark, SF), zipf_lines(spark, SF, "100"), W_SPEC, w_placement(16))
+        moved = exchanged(run.rows)
+        assert moved and not any("s" in names for names in moved), moved
+    finally:
+        spark.conf.unset("spark.sql.autoBroadcastJoinThreshold")
+
+
+@pytest.mark.parametrize("name", ["key_semijoin", "counted_query", "split_counted"])
+def test_addressed_replies_leave_a_placed_table(spark, name):
+    """S stored in buckets by node: replies go to the nodes, heavy rows of S are joined where they are."""
+    from outerskew.plans.placement import node_sql
+    from outerskew.sources.tables import write_placed
+
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    spark.conf.set("spark.sql.sources.v2.bucketing.enabled", "true")
+    try:
+        lines = zipf_lines(spark, SF, "125").selectExpr("*", f"{node_sql('ident', 8)} as node")
+        s = write_placed(lines, 8, f"placed_{name}", ["key"])
+        options = {"t": 16} if name == "split_counted" else {}
+        run = METHODS[name](orders_r(spark, SF), s, W_SPEC, Placement(8, "node"), delivery="addressed", **options)
+        whole = [names for names in exchanged(run.rows) if "s" in names]
+        assert len(whole) == (1 if options else 0), whole  # the light rows of the split method go home
+        assert run.rows.filter("qty is not null").count() == 60_000
+    finally:
+        for c in ("autoBroadcastJoinThreshold", "sources.v2.bucketing.enabled", "requireAllClusterKeysForCoPartition"):
+            spark.conf.unset(f"spark.sql.{c}")
+
+
+def test_ledger_counts_what_a_run_moves(placed):
+    """Rows of the split method's own pieces against its ledger, and broadcast replies against n times the asked keys."""
+    r, s = placed
+    heavy = heavy_keys_exact(s, ["k0"], 4)
+    asks, light = heavy.count(), s.join(heavy, ["node", "k0"], "left_anti").count()
+    by = {x["step"]: x["h"] for x in ledger("split_counted", r, s, ["k0"], 16, t=4).groupBy("step").agg(F.sum("half_units").alias("h")).collect()}
+    assert by == {"distribute": 2 * r.count(), "push_light": 2 * light, "push_keys": asks, "return": asks}
+    sent = ledger("split_counted", r, s, ["k0"], 16, t=4, delivery="broadcast").filter("step = 'return'").agg(F.sum("half_units")).head()[0]
+    assert sent == 16 * heavy.select("k0").distinct().count()
+
+
+def test_phases_and_scopes(spark):
+    from outerskew.operators.joins import split_counted_phases
+
+    took = split_counted_phases(orders_r(spark, SF), zipf_lines(spark, SF, "100"), W_SPEC, w_placement(8), t=4)
+    assert list(took) == ["distribute", "push", "return", "lookup"] and all(v > 0 for v in took.values())
+    a, b = (METHODS["split_duplicate_rowid"](orders_r(spark, SF), zipf_lines(spark, SF, "100"), W_SPEC, w_placement(16), t=4, scope=x).movement.agg(F.sum("half_units")).head()[0] for x in ("local", "global"))
+    assert a != b
+
+
+# Published max and mean units, in millions, at 192 nodes, by method and skew.
+PUBLISHED = {
+    "redistribute": ((5.9, 5.9), (62.4, 5.9), (239.8, 5.9)), "split_duplicate": ((5.9, 5.9), (62.4, 5.9), (239.8, 6.0)),
+    "key_semijoin": ((8.7, 8.7), (3.0, 3.0), (0.7, 0.7)), "counted_query": ((5.9, 5.9), (2.1, 2.1), (0.6, 0.6)),
+    "split_duplicate_rowid": ((5.9, 5.9), (3.5, 3.5), (1.3, 1.3)), "split_counted": ((5.9, 5.9), (2.3, 2.3), (0.8, 0.8)),
+}
+
+
+def test_published_units_by_closed_form():
+    for name, cells in PUBLISHED.items():
+        for skew, (most, mean) in zip((0.0, 1.0, 1.25), cells):
+            t = {"split_duplicate_rowid": 64}.get(name, 4)
+            found = predict(name, 1 << 26, 1 << 30, 192, skew, t)
+            # one digit is published of the smallest cells; the best t at skew 1.25 is not
+            slack = 0.15 if mean < 2 else 0.12
+            if (name, skew) == ("split_duplicate_rowid", 1.25):
+                slack = 0.3
+            assert found[0] / 1e6 == pytest.approx(most, rel=slack) and found[1] / 1e6 == pytest.approx(mean, rel=slack), (name, skew, found)
+
+
 def test_threshold_and_chooser(spark):
     r, s = orders_r(spark, SF), zipf_lines(spark, SF, "100")
     assert chooser.tune_threshold(r, s, W_SPEC, w_placement(16), (0, 1, 4, 64), "avg_units") == 1
