@@ -1,5 +1,7 @@
 """Brute-force comparisons and edge cases of the operators on texts."""
 
+import hashlib
+import io
 import random
 import zlib
 
@@ -29,7 +31,7 @@ def everything(docs):
     model = langid.fit(docs)
     return {
         "count": tokencount.count_tokens(docs, PIECES), "simhash": simhash.near_duplicates(docs), "pieces": merges.encode(docs, PIECES), "lang": langid.identify(docs, model),
-        "media": media.digests(media.store_texts(docs)), "mix": mixing.mix(docs), "files": tokenfiles.token_file_digests(docs, BYTE_BPE, shards=3), "scan": licenses.scan(docs),
+        "media": media.media_digests(docs), "mix": mixing.mix(docs), "files": tokenfiles.token_file_digests(docs, BYTE_BPE, shards=3), "scan": licenses.scan(docs),
     }
 
 
@@ -95,8 +97,15 @@ def test_merges_equal_the_library_and_decode():
     varied = c.encode_batch(texts, list(range(len(texts))))
     assert [c.decode(x.tolist()) for x in varied] == texts
     assert any(len(a) != len(sp.encode(t)) for a, t in zip(varied, texts))
-    words = [(f"▁w{k}ordly", v) for k in range(50) for v in (-1, 0, 3)]
-    assert [tuple(np.frombuffer(x, "<i4").tolist()) for x in c.encode_many(words)] == [c.encode_one(*w) for w in words]
+    # every occurrence by itself, by the agenda
+    for k, (t, ids) in enumerate(zip(texts, varied)):
+        words = merges._WORDS.findall("▁" + t.replace(" ", "▁"))
+        assert ids.tolist() == [i for w, x in zip(words, c.keys(k, len(words))) for i in c.encode_one(w, int(x))]
+    # a word that comes often has about as many segmentations as its candidates allow, at the rate asked for
+    often = c.encode_batch([" ".join(["internationally"] * 5000)], [9])[0]
+    cuts = {tuple(c.encode_one("▁internationally", int(x))) for x in c.keys(9, 5000)}
+    assert len(cuts) > 100 and len(often) == sum(len(c.encode_one("▁internationally", int(x))) for x in c.keys(9, 5000))
+    assert abs(np.bitwise_count(c.masks(np.arange(50_000, dtype=np.uint64))).mean() / 64 - 0.1) < 0.002
     other = merges.MergeCodec(PIECES, 0.1, 4).encode_batch(texts, list(range(len(texts))))
     assert any(a.tolist() != b.tolist() for a, b in zip(varied, other))
 
@@ -123,12 +132,48 @@ def test_media_round_trips():
     assert np.allclose(media.area_resize(big, 5, 3).mean(), big.mean())
 
 
+def test_media_values_by_hand(spark, odd, tmp_path):
+    """Payloads, checks and features of stored images, computed anew from the texts; both forms occur."""
+    want = {}
+    for t in TEXTS:
+        raw = (t or "").encode()
+        full = raw + b" " * (max(192, -(-len(raw) // 192) * 192) - len(raw))
+        image = np.frombuffer(full, np.uint8).reshape(-1, 64, 3)
+        media_form = media.encode_bmp(image) if zlib.crc32(full) % 2 else media.encode_pnm(image)
+        want[t] = (len(raw), len(full), hashlib.sha256(full).hexdigest(), zlib.crc32(full[-16:]), len(media_form), hashlib.sha256(media_form).hexdigest())
+    got = media.media_digests(odd).collect()
+    assert {r["media_bytes"] - r["payload_bytes"] >= 54 for r in got} == {True, False}
+    features: dict = {}
+    for r in got:
+        t = TEXTS[r["doc_id"]] if r["doc_id"] is not None else "no id"
+        assert t == "no id" or tuple(r)[1:7] == want[t], t
+        features.setdefault(t or "", set()).add(r["feature"])
+    assert all(len(v) == 1 for v in features.values()) and len({x for v in features.values() for x in v}) > 5
+    broken = spark.createDataFrame([(1, bytearray(b"P6 nonsense")), (2, None), (3, bytearray(media.encode_pnm(np.full((4, 4, 3), 7, np.uint8))))], "doc_id long, media binary")
+    rows = {r["doc_id"]: r for r in media.write_tiles(broken, str(tmp_path / "tiles"), side=2).collect()}
+    assert rows[1]["error"] and rows[2]["error"] and (np.load(io.BytesIO(rows[3]["npy"])) == np.full((2, 2, 3), 7)).all()
+
+
+def test_tall_images_are_summed_in_bands():
+    rng = np.random.default_rng(1)
+    x = rng.integers(0, 256, (media.BAND * 2 + 77, 6, 3), np.uint8)
+    full = np.zeros((x.shape[0] + 1, 6, 3))
+    np.cumsum(x, 0, out=full[1:])
+    edge = np.arange(8) * (x.shape[0] / 7)
+    lo = np.minimum(edge.astype(int), x.shape[0] - 1)
+    rows = np.diff(full[lo] + (edge - lo)[:, None, None] * x[lo], axis=0)
+    assert np.allclose(media.area_resize(x, 7, 3), rows.reshape(7, 3, 2, 3).sum(2) / (x.shape[0] / 7 * 2))
+
+
 def test_token_files_by_the_library(spark):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(BYTE_BPE)
-    t.encode_special_tokens = True
-    texts = [x for x in TEXTS if x and len(x) < 1000] + ["a  b", " x", "x ", "a\tb c", "a \n b", "<|endoftext|> hi, you.", "don't  'll x", "a\x1c b c", "so, it is. Or, not."]
+    rng = random.Random(8)
+    parts = [" ", "\n", "\t", "a", "b", "é", "ß", ".", "!", "'s", "<|endoftext|>", "日", "1", "\x00", "\x1c", "\u3000", "x y", "Word", "$$$"]
+    texts = [x for x in TEXTS if x and len(x) < 1000] + ["a  b", " x", "x ", "a\tb c", "a \n b", "a <|endoftext|> b", "<|endoftext|> hi, you.", "don't  'll x", "a\x1c b c", "so, it is. Or, not.", "one.\nTwo!!\nthree &&& ", " ".join(f"w{k}." for k in range(3000))]
+    texts += ["".join(rng.choice(parts) for _ in range(rng.randint(0, 60))) for _ in range(400)]
+    assert t.encode("a <|endoftext|> b", add_special_tokens=False).ids == [64, 220, 50256, 275]
     docs = spark.createDataFrame([(k * 3, x) for k, x in enumerate(texts)][::-1], "doc_id long, text string")
     start = 0
     for r in sorted(tokenfiles.token_file_digests(docs, BYTE_BPE, shards=4).collect()):
@@ -206,8 +251,89 @@ def test_edited_passages(spark):
         docs[k], docs[1000 + k] = " ".join(words(20) + p + words(20)), " ".join(lead + q + words(30))
         spans[1000 + k] = (k, len(lead), len(lead) + len(q))
     df = spark.createDataFrame(list(docs.items()), "doc_id long, text string")
-    got = {(r["doc_id"], r["kept_doc_id"], r["start_word"], r["end_word"]) for r in passages.repeated(df).collect()}
-    assert got == {(d, *x) for d, x in spans.items()}
+    got = {}
+    for r in passages.repeated(df).collect():
+        assert r["kept_doc_id"] == spans[r["doc_id"]][0] == r["cluster_id"] and r["jaccard"] >= 0.8
+        got.setdefault(r["doc_id"], []).append((r["start_word"], r["end_word"]))
+    for d, (k, s, e) in spans.items():  # all that is equal, and nothing that was changed
+        own, kept = docs[d].split(), docs[k].split()
+        assert min(x for x, _ in got[d]) == s and max(x for _, x in got[d]) == e
+        assert sum(y - x for x, y in got[d]) == sum(w in set(kept) for w in own[s:e])
+    assert brute_new_shingles(docs, [(d, x, y) for d, v in got.items() for x, y in v]) == 0
+
+
+def brute_new_shingles(docs: dict, spans) -> int:
+    """Shingles of removed words that no earlier document has."""
+    grams = lambda w: [tuple(w[i : i + 5]) for i in range(len(w) - 4)]
+    first: dict = {}
+    for d in sorted(docs):
+        for g in grams((docs[d] or "").lower().split()):
+            first.setdefault(g, d)
+    return sum(first[g] >= d for d, s, e in spans for g in grams(docs[d].lower().split()[s:e]))
+
+
+def test_passages_by_brute_force(spark):
+    """On given rows: no removed shingle is new, and repeats of 50 words are covered."""
+    df = spark.read.parquet("/root/testdata/sf0.01/documents.parquet").select("doc_id", "text")
+    docs = {r["doc_id"]: r["text"] for r in df.collect() if r["text"] is not None}
+    words = {d: t.encode().lower().split() for d, t in docs.items()}
+    spans = [(r["doc_id"], r["start_word"], r["end_word"]) for r in passages.repeated(df).collect()]
+    assert brute_new_shingles({d: t.encode().lower().decode() for d, t in docs.items()}, spans) == 0
+    covered = {d: np.zeros(len(w), bool) for d, w in words.items()}
+    for d, s, e in spans:
+        covered[d][s:e] = True
+    seen, hit, total = {}, 0, 0
+    for d in sorted(words):
+        own = words[d]
+        for i in range(len(own) - 49):
+            if seen.setdefault(hash(tuple(own[i : i + 50])), d) != d:
+                total += 1
+                hit += covered[d][i : i + 50].all()
+    assert total > 1000 and hit >= 0.99 * total, (hit, total)
+
+
+def test_passages_of_ids_with_several_texts(spark):
+    rng = random.Random(13)
+    words = lambda n: " ".join("".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(n))
+    p = words(60)
+    rows = [(1, p), (2, p + " " + words(20)), (2, words(70)), (3, p + " " + words(10)), (3, p + " " + words(10)), (None, p), (5, None)]
+    rows[4] = rows[3]
+    df = spark.createDataFrame(rows, "doc_id long, text string")
+    got = sorted((r["doc_id"], r["kept_doc_id"], r["start_word"], r["end_word"]) for r in passages.repeated(df).collect())
+    assert got == [(2, 1, 0, 60), (3, 1, 0, 60)]
+    left = sorted((r["doc_id"] or 0, len((r["text"] or "").split())) for r in passages.remove_repeated(df).collect())
+    assert left == [(0, 60), (1, 60), (2, 20), (2, 70), (3, 10), (3, 10), (5, 0)]
+
+
+def test_near_copies_by_brute_force(spark):
+    """Classes of all pairs with a Jaccard similarity of 0.8, among copies with few and many changes, short texts and odd rows."""
+    rng = random.Random(14)
+    words = lambda n: ["".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(n)]
+    docs: dict = {}
+    for k in range(40):
+        base = words(rng.choice((6, 30, 100, 400)))
+        for c in range(6):
+            w = list(base)
+            for _ in range(rng.randint(0, max(1, len(w) // 40))):
+                w[rng.randrange(len(w))] = words(1)[0]
+            docs[10 * k + c] = " ".join(w).upper() if c == 5 else " ".join(w)
+    docs |= {1001: "", 1002: None, 1003: " \n", 1004: "two words", 1005: "Two\twords"}
+    sets = {d: {tuple(w[i : i + 5]) for i in range(max(1, len(w) - 4))} if (w := (t or "").lower().split()) else set() for d, t in docs.items()}
+    label = {d: d for d in docs}
+    for _ in range(6):
+        for a in docs:
+            for b in docs:
+                if a // 10 == b // 10 or a > 1000 < b:
+                    x, y = sets[a], sets[b]
+                    if not x and not y or len(x & y) >= 0.8 * len(x | y):
+                        label[a] = label[b] = min(label[a], label[b])
+    df = spark.createDataFrame([*docs.items(), (None, "no id"), (0, docs[0])], "doc_id long, text string")
+    got = {r["doc_id"]: r["component_id"] for r in simhash.near_copies(df).collect()}
+    wrong = [d for d in docs if got[d] != label[d]]
+    assert all(got[d] >= label[d] for d in docs) and len(wrong) <= 0.02 * len(docs), wrong
+    kept = simhash.distinct_documents(df)
+    assert kept.columns == df.columns and sorted(r["doc_id"] for r in kept.collect() if r["doc_id"] is not None) == sorted(set(got.values()))
+    assert kept.filter("doc_id is null").count() == 1 and simhash.near_copies(df.limit(0)).count() == 0
 
 
 def test_short_lines_of_several_documents_stay(spark):
