@@ -314,13 +314,21 @@ def _passages(docs: DataFrame, min_words: int) -> DataFrame:
     kept = pairs.select("kdoc", "ks", "ke").distinct().select(F.col("kdoc").alias("doc"), F.struct(F.lit(0).alias("own"), F.col("ks").alias("s"), F.col("ke").alias("e"), "kdoc", "ks", "ke", F.lit(-1).cast("long").alias("region")).alias("x"))
     asked = own.unionByName(kept).groupBy("doc").agg(F.collect_list("x").alias("asked"))  # a document's own regions
 
+    names = ("own", "s", "e", "kdoc", "ks", "ke", "region", "doc", "w")
+
     def fetch(batches):
         for b in batches:
-            for d, t, spans in zip(b["doc"], b["t"], b["asked"]):
+            rows, size = [], 0
+            for d, t, spans in zip(b["doc"].tolist(), b["t"], b["asked"]):
                 w = word_hashes(bytes_of(t)).astype(np.uint32).view(np.int32)
-                for lo in range(0, len(spans), 1000):
-                    part = pd.DataFrame([tuple(r.values()) for r in spans[lo : lo + 1000]], columns=["own", "s", "e", "kdoc", "ks", "ke", "region"])
-                    yield part.assign(doc=d, w=[w[max(0, s - margin) : e + margin] for s, e in zip(part["s"], part["e"])])
+                for r in spans:
+                    rows.append((*r.values(), d, w[max(0, r["s"] - margin) : r["e"] + margin]))
+                    size += len(rows[-1][-1])
+                    if size > 1 << 20:
+                        yield pd.DataFrame(rows, columns=names)
+                        rows, size = [], 0
+            if rows:
+                yield pd.DataFrame(rows, columns=names)
 
     at = ["kdoc", "ks", "ke"]
     words = docs.join(asked, "doc").mapInPandas(fetch, "own int, s int, e int, kdoc long, ks int, ke int, region long, doc long, w array<int>")
