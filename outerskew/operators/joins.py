@@ -228,7 +228,7 @@ def _payload(r: DataFrame, spec: JoinSpec) -> tuple[list, object]:
     exact = lambda c: c in spec.left_keys and not spec.null_safe and kinds[c].simpleString() not in ("float", "double")
     sent = [F.col("r").getField(c).alias(f"_p{i}") for i, c in enumerate(spec.left_cols) if not exact(c)]
     of = lambda i, c: F.col(spec.keys[spec.left_keys.index(c)]).cast(kinds[c]) if exact(c) else F.col(f"_p{i}")
-    return sent, F.struct(*[of(i, c).alias(c) for i, c in enumerate(spec.left_cols)]).cast(r.schema["r"].dataType)
+    return sent, F.struct(*[of(i, c).alias(c) for i, c in enumerate(spec.left_cols)])
 
 
 def _meet(rows: DataFrame, asks: DataFrame, x: Sides, spec: JoinSpec, delivery: str, notes: list[str], whole: bool = False) -> DataFrame:
