@@ -89,6 +89,24 @@ def test_simhash_by_brute_force(spark):
         assert all(got.get(i, i) == label[i] for i in range(len(u)))
 
 
+def test_components_by_union_find(spark):
+    from outerskew.llm.components import components
+
+    rng = random.Random(5)
+    chain, hub = [(k, k + 1) for k in range(0, 90)], [(400 + k, 900) for k in range(60)]
+    edges = [*chain, *chain[:5], *hub, *[(rng.randint(200, 350), rng.randint(200, 350)) for _ in range(90)], (7, 7), (None, 3), (3, None), (-5, 90)]
+    rng.shuffle(edges)
+    label = {x: x for e in edges if None not in e and e[0] != e[1] for x in e}
+    for _ in label:
+        for a, b in (e for e in edges if None not in e and e[0] != e[1]):
+            label[a] = label[b] = min(label[a], label[b])
+    df = spark.createDataFrame(edges, "a long, b long")
+    for size in (40, 200_000):  # several contracted parts and rounds, and one part
+        rows = components(df, size=size).collect()
+        assert sorted(map(tuple, rows)) == sorted(label.items())
+    assert components(df.filter("a = 7 and b = 7")).count() == 0
+
+
 def test_merges_equal_the_library_and_decode():
     c = merges.MergeCodec(PIECES, 0.1, 3)
     sp = sentencepiece.SentencePieceProcessor(model_file=PIECES)
