@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import ctypes
+import functools
+
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -32,3 +36,22 @@ def n_words(text: Column) -> Column:
 def bytes_of(s) -> bytes:
     """UTF-8 of one Arrow or pandas cell; null is empty."""
     return b"" if s is None else s.encode("utf-8", "surrogatepass")
+
+
+def give_back() -> None:
+    """Return freed memory to the system; allocators keep it otherwise, and workers outlive their tasks."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)  # glibc has it
+    if trim:
+        trim(0)
+
+
+def trimmed(run):
+    """run, a generator over the batches of a task, after which its worker keeps no freed memory."""
+
+    @functools.wraps(run)
+    def then_trimmed(batches):
+        yield from run(batches)
+        give_back()
+
+    return then_trimmed

@@ -11,7 +11,7 @@ import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import cut, lookup
+from outerskew.llm.common import cut, lookup, trimmed
 
 #: Edges that a task takes, and that are contracted at once.
 EDGES = 200_000
@@ -52,6 +52,7 @@ def _forest(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 def _contracted(edges: DataFrame, n: int, size: int) -> DataFrame:
     """edges, about n of them, in tasks of about `size`, where trees of that many edges at once become stars: as many edges or fewer, the same components."""
 
+    @trimmed
     def run(batches):
         held, rows = [], 0
         for batch in batches:

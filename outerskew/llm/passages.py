@@ -24,7 +24,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import bytes_of, cut, fresh_dir, lookup, remove_dir, stored
+from outerskew.llm.common import bytes_of, cut, fresh_dir, lookup, remove_dir, stored, trimmed
 from outerskew.llm.components import components
 from outerskew.llm.shingles import MIN_JACCARD, SHINGLE, pair_mix, permuted, shingles, sliding_min, word_hashes
 
@@ -36,6 +36,8 @@ ROWS, BANDS = 2, 1
 GAP, RESUME = 10, 8
 #: Bytes of text that are hashed at once.
 BULK = 4 << 20
+#: Characters of text whose documents are compared with each other at once, before the bands of all meet.
+BATCH = 8 << 20
 #: First key of rows that can't go by their id.
 OWN_KEYS = 1 << 62
 _WORD = re.compile(rb"[^\x20\x09-\x0D]+")
@@ -165,8 +167,9 @@ def _banded(rows: DataFrame, min_words: int, margin: int) -> tuple[str, DataFram
     """(path, heads, passages): bands of documents that are the first to have them in their batch, and what batches have found."""
     spark = rows.sparkSession
 
+    @trimmed
     def run(batches):
-        for b in batches:
+        for b in (p for whole in batches for _, p in whole.groupby(np.cumsum([len(t) for t in whole["t"]]) // BATCH)):
             heads, grown = _batch(b["doc"].tolist(), b["t"], min_words, margin)
             for lo in range(0, len(heads), 200_000):
                 yield heads.iloc[lo : lo + 200_000].reindex(columns=["doc", "band", "at", "s", "e", "kdoc", "ks", "jaccard", "region", "part"]).astype({"s": "Int32", "e": "Int32", "kdoc": "Int64", "ks": "Int32", "region": "Int64", "part": "Int32"})
@@ -316,6 +319,7 @@ def _passages(docs: DataFrame, min_words: int) -> DataFrame:
 
     names = ("own", "s", "e", "kdoc", "ks", "ke", "region", "doc", "w")
 
+    @trimmed
     def fetch(batches):
         for b in batches:
             rows, size = [], 0
@@ -335,6 +339,7 @@ def _passages(docs: DataFrame, min_words: int) -> DataFrame:
     # a kept region comes first, then the regions that are compared with it: a batch of documents has one at most
     met = words.repartition(*at).sortWithinPartitions(*at, "own")
 
+    @trimmed
     def grow(batches):
         last = None
         for b in batches:
