@@ -8,6 +8,7 @@ import duckdb
 import pytest
 
 from outerskew import catalog
+from outerskew.sources import tables
 
 SF = "/root/testdata/sf0.01"
 SAMPLE = ("w3_split_counted", "kind_full_counted_query", "edge_residual_both", "edge_null_safe", "probe_counters_split_counted_100", "movement_split_duplicate_rowid_100", "join_asof", "stream_window_session", "stream_late", "stream_stream_outer", "edge_dup_r_keys_ordered", "movement_delivery_broadcast", "triples_split_counted", "nat_part_events_dup_split_duplicate_rowid")
@@ -40,3 +41,18 @@ def test_equals_sql(spark, db, name):
     r = db.execute(catalog.oracle_sql()[name])
     at = [df.columns.index(c[0]) for c in r.description]
     assert sorted([tuple(row[i] for i in at) for row in df.collect()], key=key) == sorted(r.fetchall(), key=key)
+
+
+def test_join_broadcast_is_bounded(spark, db, monkeypatch):
+    """Orders are broadcast within the bounds only; beyond them the same rows come by a shuffle."""
+    plan = lambda df: df._jdf.queryExecution().executedPlan().toString()
+    query, auto = catalog.queries()["join_broadcast"], spark.conf.get("spark.sql.autoBroadcastJoinThreshold")
+    spark.conf.set("spark.sql.autoBroadcastJoinThreshold", "-1")
+    try:
+        assert "BroadcastHashJoin" in plan(query(spark, SF))
+        monkeypatch.setattr(tables, "BROADCAST_ROWS", 14_999)
+        shuffled = query(spark, SF)
+        assert "Broadcast" not in plan(shuffled)
+        assert sorted(map(tuple, shuffled.collect())) == sorted(db.execute(catalog.oracle_sql()["join_broadcast"]).fetchall())
+    finally:
+        spark.conf.set("spark.sql.autoBroadcastJoinThreshold", auto)
