@@ -36,8 +36,12 @@ def test_names_are_listed_without_a_session():
 
 @pytest.mark.parametrize("name", SAMPLE)
 def test_equals_sql(spark, db, name):
+    equals(spark, db, SF, name)
+
+
+def equals(spark, db, sf_dir, name):
     key = lambda t: tuple((x is None, str(x)) for x in t)
-    df = catalog.queries()[name](spark, SF)
+    df = catalog.queries()[name](spark, sf_dir)
     r = db.execute(catalog.oracle_sql()[name])
     at = [df.columns.index(c[0]) for c in r.description]
     assert sorted([tuple(row[i] for i in at) for row in df.collect()], key=key) == sorted(r.fetchall(), key=key)
@@ -56,3 +60,16 @@ def test_join_broadcast_is_bounded(spark, db, monkeypatch):
         assert sorted(map(tuple, shuffled.collect())) == sorted(db.execute(catalog.oracle_sql()["join_broadcast"]).fetchall())
     finally:
         spark.conf.set("spark.sql.autoBroadcastJoinThreshold", auto)
+
+
+DERIVED = ("agg_outer_preserving", "balance_100", *(f"count_{m}_{skew}" for m, skew in (("duplicate", "0"), ("counted_query", "100"), ("duplicate_rowid", "125"), ("key_semijoin", "0"))), "heavy_exact_125", "topk_keys", "probe_counters_counted_query_100")
+
+
+@pytest.mark.parametrize("name", DERIVED)
+def test_derived_keys_of_other_sizes(spark, name):
+    """The SQL's derived keys don't depend on the number of orders, nor do the queries'."""
+    small = os.path.join(os.path.dirname(SF), "sf0.001")
+    c = duckdb.connect()
+    for t in ("orders", "lineitem"):
+        c.execute(f"create view {t} as select * from '{small}/{t}.parquet'")
+    equals(spark, c, small, name)
