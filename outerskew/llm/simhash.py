@@ -14,10 +14,9 @@ import numpy as np
 import pandas as pd
 import xxhash
 from pyspark.sql import DataFrame
-from pyspark.sql import Window as W
 from pyspark.sql import functions as F
 
-from outerskew.llm.common import bytes_of, cut, lookup
+from outerskew.llm.common import bytes_of, cut, lookup, trimmed
 from outerskew.llm.components import components
 from outerskew.llm.shingles import MIN_JACCARD, shingles, signature, tuned, word_hashes
 
@@ -54,6 +53,7 @@ def fingerprint(text, width: int = WIDTH) -> int:
 def fingerprints(docs: DataFrame, *, id_col="doc_id", text_col="text", width: int = WIDTH) -> DataFrame:
     """(doc_id, fp long): the fingerprint's bits as a signed long."""
 
+    @trimmed
     def run(batches):
         for b in batches:
             fp = np.array([fingerprint(t, width) for t in b["text"]], np.uint64).view(np.int64)
@@ -113,7 +113,8 @@ def _value(first: int, width: int):
 def near_links(distinct: DataFrame, radius: int = RADIUS) -> DataFrame:
     """(fp, node) with one row per distinct fp -> edges (a, b) of nodes that link every class within the radius.
 
-    Within a shard, links are reduced to a forest, so a group of g fingerprints gives at most g - 1 edges.
+    Within a shard, links are reduced to a forest, so a group of g fingerprints gives at most g - 1 edges.  Where links must still be verified,
+    a forest is not enough, as one that fails hides others: near_copies() compares all documents of the classes.
     """
     blocks = _blocks(0, BITS, radius + 1)
     keys = F.array(*[F.struct(F.lit(k).alias("block"), _value(*b).alias("value")) for k, b in enumerate(blocks)])
@@ -180,13 +181,14 @@ def near_duplicates(docs: DataFrame, *, id_col="doc_id", text_col="text", width:
 
 #: MinHashes in a band, and the share of pairs at MIN_JACCARD that should collide in some band.
 ROWS, RECALL = 5, 0.99
-#: Documents of a band that are put in order in one group.
-NEIGHBOURS = 4096
+#: Shingles of a group's documents that a task compares with each other; a larger group is compared in pairs of parts of that size.
+PART = 1 << 20
 
 
 def _sketches(docs: DataFrame, id_col: str, text_col: str, rows: int, bands: int) -> DataFrame:
     """(doc_id, t0, t1, fp, bands) of rows with an id: a 128-bit hash of the words, the SimHash and MinHash bands."""
 
+    @trimmed
     def run(batches):
         for b in batches:
             raw = [bytes_of(t) for t in b["t"]]
@@ -202,6 +204,7 @@ def _sketches(docs: DataFrame, id_col: str, text_col: str, rows: int, bands: int
 def _sets(docs: DataFrame, nodes: DataFrame, id_col: str, text_col: str) -> DataFrame:
     """(node, set): the distinct five-word shingles of the texts of the ids in nodes(node)."""
 
+    @trimmed
     def run(batches):
         for b in batches:
             yield pd.DataFrame({"node": b["node"], "set": [np.unique(shingles(word_hashes(bytes_of(t)))).view(np.int64) for t in b["t"]]})
@@ -224,34 +227,90 @@ def _ordered(pairs: DataFrame) -> DataFrame:
     return cut(pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).filter("a <> b").distinct())
 
 
-def near_copies(docs: DataFrame, *, id_col="doc_id", text_col="text", radius: int = 6, rows: int = ROWS, recall: float = RECALL, min_jaccard: float = MIN_JACCARD) -> DataFrame:
+def _compared(sets: list[np.ndarray], component: np.ndarray, side: np.ndarray | None, min_jaccard: float) -> list[tuple[int, int]]:
+    """Pairs (i, j) of a few sets in different components that have the similarity, as a forest; side: only pairs across it.
+
+    Of two components one is not the largest, so its sets meet all others of a size that the similarity allows.
+    """
+    order = np.argsort([len(x) for x in sets], kind="stable")
+    size = np.array([len(sets[k]) for k in order.tolist()])
+    _, at = np.unique(np.concatenate([sets[k] for k in order.tolist()]), return_inverse=True)
+    edges = np.r_[0, np.cumsum(size)]
+    _, root = np.unique(component[order], return_inverse=True)
+    largest, out = np.argmax(np.bincount(root)), []
+    marked = np.zeros(at.max() + 1, bool)
+    for i in np.flatnonzero(root != largest).tolist():
+        # a bound wider than the similarity by rounding; the test below decides
+        lo, hi = np.searchsorted(size, size[i] * min_jaccard - 1), np.searchsorted(size, size[i] / min_jaccard + 1, "right")
+        own = at[edges[i] : edges[i + 1]]
+        marked[own] = True
+        common = np.add.reduceat(marked[at[edges[lo] : edges[hi]]], edges[lo:hi] - edges[lo], dtype=np.int64)
+        marked[own] = False
+        hit = (common >= min_jaccard * (size[i] + size[lo:hi] - common)) & (root[lo:hi] != root[i])
+        if side is not None:
+            hit &= side[order[lo:hi]] != side[order[i]]
+        for j in (lo + np.flatnonzero(hit)).tolist():
+            if root[i] != root[j]:
+                out.append((int(order[i]), int(order[j])))
+                root[root == root[j]] = root[i]
+    return out
+
+
+def _across(members: DataFrame, sets: DataFrame, min_jaccard: float, part: int | None = None) -> DataFrame:
+    """Links (a, b) that join what all pairs of a group's documents with the similarity join; members (group, node, component), components being joined already.
+
+    Groups of one component need nothing.  A group goes to one task, or in parts to a task for each two of them.
+    """
+    part = part or PART
+    sized = cut(members.distinct().join(sets.select("node", F.size("set").cast("long").alias("size")).filter("size > 0"), "node"))
+    groups = sized.groupBy("group").agg(F.count("*").alias("n"), F.sum("size").alias("total"), F.min("component").alias("c0"), F.max("component").alias("c1"))
+    groups = cut(groups.filter("c0 <> c1").select("group", "n", "total", F.ceil(F.col("total") / part).alias("parts")))
+    work = groups.agg(F.sum(F.col("total") * F.col("parts"))).head()[0] or 0
+    placed = lookup(sized, groups, ["group"], "n", sized.count()).withColumn("p", F.pmod(F.xxhash64("node"), F.col("parts")))
+    placed = placed.withColumn("q", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)))
+    placed = placed.select("group", "node", "component", "p", F.least("p", "q").alias("lo"), F.greatest("p", "q").alias("hi"))
+    shards = max(1, -(-work // part))
+    placed = placed.withColumn("shard", F.pmod(F.xxhash64("group", "lo", "hi"), F.lit(shards)))
+
+    def compare(pdf: pd.DataFrame) -> pd.DataFrame:
+        pairs = []
+        for (_, lo, hi), g in pdf.groupby(["group", "lo", "hi"], sort=False):
+            component, node = g["component"].to_numpy(), g["node"].to_numpy()
+            if (component != component[0]).any():
+                side = None if lo == hi else g["p"].to_numpy()
+                pairs += [(node[i], node[j]) for i, j in _compared(g["set"].to_list(), component, side, min_jaccard)]
+        return pd.DataFrame({"a": np.array([a for a, _ in pairs], np.int64), "b": np.array([b for _, b in pairs], np.int64)})
+
+    return cut(placed.join(sets.filter(F.size("set") > 0), "node").groupBy("shard").applyInPandas(compare, "a long, b long"))
+
+
+def near_copies(docs: DataFrame, *, id_col="doc_id", text_col="text", radius: int = 6, rows: int = ROWS, recall: float = RECALL, min_jaccard: float = MIN_JACCARD, part: int | None = None) -> DataFrame:
     """(doc_id, component_id) of every row with an id: classes of documents linked by a Jaccard similarity of min_jaccard on five-word shingles.
 
     Candidates come from BK-trees of SimHashes within the radius, and, as copies at the least similarity differ in more
-    bits than any tree can search, from MinHash bands, tuned to catch `recall` of such pairs; every candidate is verified by its sets of
-    shingles.  A band leads to the smallest id that has it, then, where that has not joined the two, to a neighbour in an order of
-    the band's own.  Texts with the same words are one candidate; texts without words are copies of each other, null among them.
-    Rows that repeat an id are one document.
+    bits than any tree can search, from MinHash bands, tuned to catch `recall` of such pairs.  All pairs of documents with a
+    band in common, and of those that the trees link, directly or by others, are candidates, verified by their sets of shingles: first the
+    trees' forest and a band with the smallest id that has it, then all pairs of a group that these haven't joined.  Texts with the same
+    words are one candidate; texts without words are copies of each other, null among them.  Rows that repeat an id are one document.
     """
     sketches = cut(_sketches(docs, id_col, text_col, rows, tuned(rows, recall, min_jaccard)))
     classes = cut(sketches.groupBy("t0", "t1").agg(F.min(F.struct("doc_id", "fp", "bands")).alias("c"), F.count("*").alias("n")).select("t0", "t1", "n", "c.fp", "c.bands", F.col("c.doc_id").alias("node")))
     n_classes = classes.count()
     by_fp = classes.groupBy("fp").agg(F.min("node").alias("first"), F.count("*").alias("n"))
-    trees = near_links(by_fp.select("fp", F.col("first").alias("node")), radius)
+    trees = cut(near_links(by_fp.select("fp", F.col("first").alias("node")), radius))
+    near = components(trees).select(F.col("node").alias("first"), F.col("component").alias("tree"))
+    by_fp = by_fp.join(near, "first", "left").select("fp", "n", "first", F.coalesce("tree", "first").alias("tree"))
     banded = classes.select("node", F.posexplode("bands").alias("k", "band"))
     heads = cut(banded.groupBy("k", "band").agg(F.min("node").alias("first"), F.count("*").alias("n")).filter("n > 1"))
     met = cut(lookup(banded, heads, ["k", "band"], "n", n_classes * tuned(rows, recall, min_jaccard)))
-    same = lookup(classes.select("fp", "node"), by_fp, ["fp"], "n", n_classes)
+    same = cut(lookup(classes.select("fp", "node"), by_fp, ["fp"], "n", n_classes))
     pairs = _ordered(trees.unionByName(met.select(F.col("node").alias("a"), F.col("first").alias("b"))).unionByName(same.select(F.col("node").alias("a"), F.col("first").alias("b"))))
     sets = cut(_sets(docs, pairs.select(F.explode(F.array("a", "b")).alias("node")).distinct(), id_col, text_col))
     # an id with several texts is one document: its classes' nodes are linked through it
     links = cut(_verified(sets, pairs, min_jaccard).unionByName(_shared_ids(sketches, classes)))
-    found = components(links)
-    joined = met.join(found, "node", "left").withColumn("component", F.coalesce("component", "node"))
-    part = W.partitionBy("k", "band", F.pmod(F.xxhash64("node"), F.ceil(F.col("n") / NEIGHBOURS))).orderBy(F.xxhash64("node", "k"), "node")
-    beside = joined.withColumn("other", F.lag("node").over(part)).withColumn("of", F.lag("component").over(part)).filter("of <> component")
-    more = _ordered(beside.select(F.col("node").alias("a"), F.col("other").alias("b"))).join(pairs, ["a", "b"], "left_anti")
-    found = components(links.unionByName(_verified(sets, cut(more), min_jaccard)))
+    groups = met.select("node", F.xxhash64("k", "band").alias("group")).unionByName(same.select("node", F.xxhash64(F.lit(-1), "tree").alias("group")))
+    members = groups.join(components(links), "node", "left").select("group", "node", F.coalesce("component", "node").alias("component"))
+    found = components(links.unionByName(_across(members, sets, min_jaccard, part)))
     labels = classes.select("t0", "t1", "node", "n").join(found, "node", "left").select("t0", "t1", "n", F.coalesce("component", "node").alias("component_id"))
     return lookup(sketches.select("doc_id", "t0", "t1"), labels, ["t0", "t1"], "n", sketches.count()).select("doc_id", "component_id")
 

@@ -354,6 +354,41 @@ def test_near_copies_by_brute_force(spark):
     assert kept.filter("doc_id is null").count() == 1 and simhash.near_copies(df.limit(0)).count() == 0
 
 
+def test_near_copies_behind_failed_links(spark):
+    """Fingerprints of a repeated phrase: all documents are candidates by the trees, and a copy's links to other documents fail; whole groups and groups in parts."""
+    rng = random.Random(15)
+    words = lambda n: ["".join(rng.choice("abcdefgh") for _ in range(6)) for _ in range(n)]
+    phrase, docs, label = words(21) * 30, {}, {}
+    for k in range(12):
+        tail = words(60)
+        for c in range(3):
+            docs[k + 100 * c], label[k + 100 * c] = " ".join([*phrase, *tail[:30], *words(c > 0), *tail[30:]]), k
+    docs |= {900: "", 901: None}
+    label |= {900: 900, 901: 900}
+    df = spark.createDataFrame([*docs.items(), (5, "")], "doc_id long, text string")
+    code = np.array([simhash.fingerprint(t) for t in docs.values()], np.uint64)[:36]
+    assert (np.bitwise_count(code[:, None] ^ code[None, :]) <= 6).all()
+    for part in (None, 300):
+        got = {r["doc_id"]: r["component_id"] for r in simhash.near_copies(df, rows=40, recall=0.001, part=part).collect()}
+        # document 5 has two texts, one of them empty, and so joins the empty ones
+        assert got == label | {900: 5, 901: 5}
+
+
+def test_compared_by_all_pairs():
+    from outerskew.llm.components import _forest
+
+    rng = np.random.default_rng(16)
+    base = [rng.choice(10**6, n, replace=False) for n in (40, 41, 60, 200) for _ in range(3)]
+    sets = [np.unique(np.r_[x[rng.random(len(x)) > cut], rng.choice(10**6, 2)]) for x in base for cut in (0, 0.05, 0.1, 0.15)]
+    component, side = np.array([k // 2 * 2 if k % 5 == 0 else k for k in range(len(sets))]), np.arange(len(sets)) % 2
+    near = [(i, j) for i in range(len(sets)) for j in range(i) if len(np.intersect1d(sets[i], sets[j])) >= 0.8 * len(np.union1d(sets[i], sets[j]))]
+    for at in (None, side):
+        closed = lambda pairs: sorted(zip(*_forest(*np.array([*pairs, *enumerate(component.tolist())]).T)))
+        got = simhash._compared(sets, component, at, 0.8)
+        assert {(max(p), min(p)) for p in got} <= set(near) and len(near) > 20
+        assert closed(got) == closed([(i, j) for i, j in near if at is None or at[i] != at[j]])
+
+
 def test_short_lines_of_several_documents_stay(spark):
     """Two adjacent lines, each known from another document, are no passage; a passage among them is."""
     rng = random.Random(12)
