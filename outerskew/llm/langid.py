@@ -9,6 +9,7 @@ corrected share decides.
 from __future__ import annotations
 
 import sys
+from collections.abc import Iterator
 from functools import lru_cache
 
 import numpy as np
@@ -16,6 +17,8 @@ import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from outerskew.llm.common import give_back, trimmed
+
 UNKNOWN = "und"
 N = 4
 HASHES = 3
@@ -103,6 +106,7 @@ def fit(docs: DataFrame, *, id_col="doc_id", text_col="text", lang_col="lang", s
     limit = F.create_map(*[x for r in counts for x in (F.lit(r["lang"]), F.lit(float(min(1.0, sample_docs / r["count"]))))])
     rows = rows.filter(F.pmod(rank, F.lit(1 << 20)) < F.element_at(limit, F.col("lang")) * (1 << 20)).select("lang", "t")
 
+    @trimmed
     def count(batches):
         for b in batches:
             for lang, part in b.groupby("lang"):
@@ -128,6 +132,7 @@ def identify(docs: DataFrame, model: LanguageModel, *, id_col="doc_id", text_col
     """
     shared = docs.sparkSession.sparkContext.broadcast(model)  # of fixed size
 
+    @trimmed
     def run(batches):
         for b in batches:
             found = [shared.value.predict(t) for t in b["t"]]
@@ -142,7 +147,9 @@ def accepted(docs: DataFrame, model: LanguageModel, *, text_col="text", min_scor
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     @F.pandas_udf("double")
-    def score(t: pd.Series) -> pd.Series:
-        return pd.Series([-1.0 if p == UNKNOWN else s for p, s in map(shared.value.predict, t)], dtype=float)
+    def score(texts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        for t in texts:
+            yield pd.Series([-1.0 if p == UNKNOWN else s for p, s in map(shared.value.predict, t)], dtype=float)
+        give_back()
 
     return docs.filter(score(F.col(text_col)) >= min_score)

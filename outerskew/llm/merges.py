@@ -23,6 +23,8 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from outerskew.llm.common import trimmed
+
 MARK = "▁"
 #: Segmentations that a worker keeps; beyond them it starts anew.
 CACHED = 500_000
@@ -366,8 +368,15 @@ def encode(docs: DataFrame, model_path: str, *, id_col="doc_id", text_col="text"
     an empty table gives no rows; other columns are not read.  keep_ids=False leaves out ids.
     """
 
+    @trimmed
     def run(batches):
         c = codec(model_path, rate, seed)
+        try:
+            yield from encoded(c, batches)
+        finally:
+            c._clear()  # a worker outlives its task, and the next stage's tasks have no use for the trees
+
+    def encoded(c, batches):
         for b in batches:
             texts = [t or "" for t in b["t"]]
             for lo, hi in _bulks(texts):  # a frame for each, so that what a worker holds is bounded
