@@ -215,7 +215,7 @@ def _sets(docs: DataFrame, nodes: DataFrame, id_col: str, text_col: str) -> Data
 
 def _verified(sets: DataFrame, pairs: DataFrame, min_jaccard: float) -> DataFrame:
     """Those of pairs (a, b) whose sets have the similarity, exactly; a b of very many pairs meets them where they are."""
-    degree = pairs.groupBy("b").agg(F.count("*").alias("n"))
+    degree = cut(pairs.groupBy("b").agg(F.count("*").alias("n")))
     left = pairs.join(sets.select(F.col("node").alias("a"), F.col("set").alias("x")), "a")
     right = sets.select(F.col("node").alias("b"), F.col("set").alias("y")).join(degree, "b")
     both = lookup(left, right, ["b"], "n", pairs.count()).withColumn("common", F.size(F.array_intersect("x", "y")))
@@ -292,14 +292,17 @@ def near_copies(docs: DataFrame, *, id_col="doc_id", text_col="text", radius: in
     band in common, and of those that the trees link, directly or by others, are candidates, verified by their sets of shingles: first the
     trees' forest and a band with the smallest id that has it, then all pairs of a group that these haven't joined.  Texts with the same
     words are one candidate; texts without words are copies of each other, null among them.  Rows that repeat an id are one document.
+
+    What a lookup() reads is cut first, as it reads either side more than once: else its plan repeats all that makes them, with stages, tasks and plans
+    for each adaptive step that the driver keeps.
     """
     sketches = cut(_sketches(docs, id_col, text_col, rows, tuned(rows, recall, min_jaccard)))
     classes = cut(sketches.groupBy("t0", "t1").agg(F.min(F.struct("doc_id", "fp", "bands")).alias("c"), F.count("*").alias("n")).select("t0", "t1", "n", "c.fp", "c.bands", F.col("c.doc_id").alias("node")))
     n_classes = classes.count()
-    by_fp = classes.groupBy("fp").agg(F.min("node").alias("first"), F.count("*").alias("n"))
+    by_fp = cut(classes.groupBy("fp").agg(F.min("node").alias("first"), F.count("*").alias("n")))
     trees = cut(near_links(by_fp.select("fp", F.col("first").alias("node")), radius))
     near = components(trees).select(F.col("node").alias("first"), F.col("component").alias("tree"))
-    by_fp = by_fp.join(near, "first", "left").select("fp", "n", "first", F.coalesce("tree", "first").alias("tree"))
+    by_fp = cut(by_fp.join(near, "first", "left").select("fp", "n", "first", F.coalesce("tree", "first").alias("tree")))
     banded = classes.select("node", F.posexplode("bands").alias("k", "band"))
     heads = cut(banded.groupBy("k", "band").agg(F.min("node").alias("first"), F.count("*").alias("n")).filter("n > 1"))
     met = cut(lookup(banded, heads, ["k", "band"], "n", n_classes * tuned(rows, recall, min_jaccard)))
@@ -311,7 +314,7 @@ def near_copies(docs: DataFrame, *, id_col="doc_id", text_col="text", radius: in
     groups = met.select("node", F.xxhash64("k", "band").alias("group")).unionByName(same.select("node", F.xxhash64(F.lit(-1), "tree").alias("group")))
     members = groups.join(components(links), "node", "left").select("group", "node", F.coalesce("component", "node").alias("component"))
     found = components(links.unionByName(_across(members, sets, min_jaccard, part)))
-    labels = classes.select("t0", "t1", "node", "n").join(found, "node", "left").select("t0", "t1", "n", F.coalesce("component", "node").alias("component_id"))
+    labels = cut(classes.select("t0", "t1", "node", "n").join(found, "node", "left").select("t0", "t1", "n", F.coalesce("component", "node").alias("component_id")))
     return lookup(sketches.select("doc_id", "t0", "t1"), labels, ["t0", "t1"], "n", sketches.count()).select("doc_id", "component_id")
 
 

@@ -374,6 +374,16 @@ def test_near_copies_behind_failed_links(spark):
         assert got == label | {900: 5, 901: 5}
 
 
+def test_near_copies_repeat_no_plan(spark, monkeypatch):
+    """What a lookup reads more than once is materialised, so that the driver doesn't plan and track its making as often (17 exchanges in the result's plan before, 71 in all)."""
+    exchanges, real = [], simhash.cut
+    count = lambda df: df._jdf.queryExecution().executedPlan().toString().count("Exchange ")
+    monkeypatch.setattr(simhash, "cut", lambda df: (exchanges.append(count(df)), real(df))[1])
+    docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet")
+    last = count(simhash.near_copies(docs))
+    assert last <= 4 and last + sum(exchanges) <= 56
+
+
 def test_compared_by_all_pairs():
     from outerskew.llm.components import _forest
 
